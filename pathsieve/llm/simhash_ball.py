@@ -4,9 +4,10 @@ Two fingerprints at distance 2r or less have a point within r of both. Sending e
 within r of itself finds all links by one equality shuffle. On all 64 bits with 2r = 4 that is 2,081 points a
 fingerprint, some 60 times the input in shuffled bytes. As the two 32-bit halves share the 4 differing bits, one half differs in at most
 2, so production meets in the middle of that half: 1 + 32 points for either half (66 rows), then verifies the
-whole distance. Crowded points (near copies by the thousand) are opened a second time into points of the *whole*
-word within 2 bits; whoever meets there is within 4 bits by the triangle inequality, so a star on the least member
-replaces the pairs. No step emits the pairs of a group whose size has no bound.
+whole distance. At crowded points (near copies by the thousand) members gather round a leader first; a crowd that this
+leaves in more than one component is settled by comparing the few outside its hub with it, or, if they aren't few, by
+opening it into points of the *whole* word within 2 bits, where whoever meets is within 4 bits by the triangle
+inequality, so that a star on the least member replaces the pairs. No step emits the pairs of a group without bound.
 
 A text is A-Z lower-cased, cut into words at ASCII white space and shingled into four words (fewer words: the
 whole sequence); bit k of the fingerprint is set if more than half of the shingles' XXH64 (seed 42) have it set.
@@ -31,8 +32,9 @@ from pathsieve.llm.components import components
 from pathsieve.scratch import Scratch
 
 SHINGLE_WORDS, SEED, RADIUS = 4, 42, 4
-#: A point with more fingerprints than this is opened into points of the whole word; fewer are compared in pairs.
-CROWD = 24
+#: At a point with at most CROWD fingerprints all pairs are verified. In a crowd, members gather round a leader; up to
+#: APART that stay outside are compared with the whole crowd, beyond that the crowd is opened.
+CROWD, APART = 24, 512
 #: Shingle hashes whose bits are counted at once.
 BLOCK = 1 << 15
 
@@ -92,18 +94,49 @@ def _points(fps: DataFrame) -> DataFrame:
     )
 
 
-def _links(fps: DataFrame, scratch: Scratch) -> DataFrame:
-    """(a, b) whose closure is that of all pairs of distinct fingerprints within RADIUS bits."""
+def _near(a: str, b: str) -> F.Column:
+    return F.bit_count(F.col(a).bitwiseXOR(F.col(b))) <= RADIUS
+
+
+def _meetings(fps: DataFrame, scratch: Scratch) -> DataFrame:
+    """(half, point, flips, fp, n) where n > 1 fingerprints share a point."""
     points = _points(fps)
     sized = points.groupBy("half", "point").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    met = scratch.keep(points.join(sized.hint("merge"), ["half", "point"]))
+    return scratch.keep(points.join(sized.hint("merge"), ["half", "point"]))
+
+
+def _first_links(met: DataFrame) -> DataFrame:
+    """Verified pairs of points with few fingerprints; in crowds, who lies within RADIUS of a leader drawn by hash."""
     few = met.where(F.col("n") <= CROWD).select("half", "point", "fp")
     other = few.select("half", "point", F.col("fp").alias("b"))
-    pairs = (
-        few.withColumnRenamed("fp", "a").join(other.hint("merge"), ["half", "point"]).where("a < b")
-        .where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= RADIUS).select("a", "b")
-    )
+    pairs = few.withColumnRenamed("fp", "a").join(other.hint("merge"), ["half", "point"]).where((F.col("a") < F.col("b")) & _near("a", "b"))
     crowd = met.where(F.col("n") > CROWD)
+    leaders = crowd.groupBy("half", "point").agg(F.min(F.struct(F.xxhash64("fp", "point").alias("h"), "fp"))["fp"].alias("a"))
+    led = crowd.join(leaders.hint("merge"), ["half", "point"]).where((F.col("a") != F.col("fp")) & _near("a", "fp"))
+    return pairs.select("a", "b").unionByName(led.select("a", F.col("fp").alias("b"))).distinct()
+
+
+def _late_links(met: DataFrame, roots: DataFrame, scratch: Scratch) -> DataFrame:
+    """Links in crowds between what the first links left apart.
+
+    A crowd's hub is its most frequent component. Where at most APART members are outside it, each of them is compared
+    with the whole crowd (APART comparisons a member at most); else the crowd is opened into points of the whole word,
+    where whoever meets is within RADIUS. Either way the work grows with the crowd, not with its square.
+    """
+    crowd = met.where(F.col("n") > CROWD).join(roots.withColumnRenamed("node", "fp"), "fp", "left")
+    crowd = crowd.select("half", "point", "flips", "fp", F.coalesce("root", "fp").alias("root"))
+    parts = crowd.groupBy("half", "point", "root").agg(F.count(F.lit(1)).alias("size"))
+    hubs = parts.groupBy("half", "point").agg(F.max(F.struct("size", "root")).alias("top"), F.sum("size").alias("all")).where("all > top.size")
+    hubs = hubs.select("half", "point", F.col("top.root").alias("hub"), (F.col("all") - F.col("top.size")).alias("apart"))
+    torn = scratch.keep(crowd.join(hubs.hint("merge"), ["half", "point"]))
+    loose = torn.where((F.col("apart") <= APART) & (F.col("root") != F.col("hub"))).select("half", "point", F.col("fp").alias("b"), F.col("root").alias("b_root"))
+    compared = torn.where(F.col("apart") <= APART).withColumnRenamed("fp", "a").join(loose.hint("merge"), ["half", "point"])
+    compared = compared.where((F.col("root") != F.col("b_root")) & _near("a", "b")).select("a", "b")
+    return compared.unionByName(_opened(torn.where(F.col("apart") > APART))).distinct()
+
+
+def _opened(crowd: DataFrame) -> DataFrame:
+    """Stars of the points of the whole word within RADIUS / 2 of the crowd's members (half, point, flips, fp)."""
     opened = [
         crowd.where((F.col("half") == h) & (F.col("flips") == f)).select(
             "fp", F.explode(F.transform(F.from_json(F.lit(str(_masks(rest, range(3 - f)))), "array<bigint>"),
@@ -116,8 +149,23 @@ def _links(fps: DataFrame, scratch: Scratch) -> DataFrame:
     for more in opened[1:]:
         whole = whole.unionByName(more)
     least = whole.groupBy("whole").agg(F.min("fp").alias("a"), F.max("fp").alias("z")).where("a <> z")
-    stars = whole.join(least.hint("merge"), "whole").where("fp <> a").select("a", F.col("fp").alias("b"))
-    return pairs.unionByName(stars).distinct()
+    return whole.join(least.hint("merge"), "whole").where("fp <> a").select("a", F.col("fp").alias("b"))
+
+
+def _roots(fps: DataFrame, scratch: Scratch) -> DataFrame:
+    """(node, root): the component of every linked fingerprint."""
+    met = _meetings(fps, scratch)
+    first = scratch.keep(components(_first_links(met), scratch))
+    rooted = lambda c, to: F.coalesce(F.col(to), F.col(c))
+    late = _late_links(met, first, scratch)
+    late = late.join(first.select(F.col("node").alias("a"), F.col("root").alias("ra")), "a", "left")
+    late = late.join(first.select(F.col("node").alias("b"), F.col("root").alias("rb")), "b", "left")
+    late = late.select(rooted("a", "ra").alias("a"), rooted("b", "rb").alias("b")).distinct()
+    merged = scratch.keep(components(late, scratch))
+    moved = first.join(merged.select(F.col("node").alias("root"), F.col("root").alias("to")), "root", "left")
+    moved = moved.select("node", F.coalesce("to", "root").alias("root"))
+    # Roots and lone fingerprints that only a late link moved have no row in the first table.
+    return moved.unionByName(merged.join(first.select("node").hint("merge"), "node", "left_anti"))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -125,7 +173,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     scratch = Scratch(docs.sparkSession, "simhash")
     each = scratch.keep(fingerprints(docs))
     fps = scratch.keep(each.groupBy("fp").agg(F.min("doc_id").alias("first")))
-    roots = components(_links(fps.select("fp"), scratch), scratch)
+    roots = _roots(fps.select("fp"), scratch)
     named = fps.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     least = named.groupBy("root").agg(F.min("first").alias("component_id"))
     classes = named.select("fp", "root").join(least.hint("merge"), "root").select("fp", "component_id")
