@@ -17,10 +17,10 @@ from pyspark.sql import functions as F
 from pathsieve.index.build import StepIndex
 from pathsieve.match import events
 from pathsieve.match.screen import survivor_share, survivors
-from pathsieve.match.sets import SetMatcher, deep_enough
+from pathsieve.match.sets import SetMatcher
 
-#: 'auto' screens where at most this share of the queries survives; paths matched are broadcast up to so many rows.
-WORTH_SCREENING, BROADCAST_PAIRS = 0.5, 5_000_000
+#: 'auto' screens where at most this share of the queries survives.
+WORTH_SCREENING = 0.5
 
 
 def filter_docs(
@@ -56,26 +56,17 @@ def path_chains(paths: DataFrame) -> DataFrame:
 
 
 def by_label_paths(nodes: DataFrame, index: StepIndex, screen: bool = False) -> DataFrame:
-    """Structure-only matching: the index meets only the leaf-most distinct label paths.
+    """Structure-only matching: the index meets each distinct label path once, as a chain of nodes.
 
     ``screen`` drops (path, query) pairs whose names the path lacks, which is the screen applied to one path.
     """
     pairs = nodes.select("doc_id", "label_path").distinct()
     paths = pairs.select("label_path").distinct().withColumn("path_id", F.xxhash64("label_path"))
     chains = path_chains(paths)
-    mains = [a for a in index.mains if a.steps]
-    out = None
-    if mains:
-        restrict = survivors(chains, index) if screen else None
-        # A chain stands for its last node: only matches that end there count, so each pair is found at one path.
-        hits = SetMatcher(chains, index).matches(restrict) if restrict is None else SetMatcher(chains, index).matches(restrict)
-        named = hits.withColumnRenamed("doc_id", "path_id").join(paths, "path_id").select("label_path", "query_id")
-        groups = named.groupBy("label_path").agg(F.sort_array(F.collect_set("query_id")).alias("queries"))
-        out = pairs.join(groups, "label_path").select("doc_id", F.explode("queries").alias("query_id")).distinct()
-    if shallow := [(a.query_id, a.least_depth) for a in index.mains if not a.steps]:
-        more = deep_enough(index.spark, nodes, shallow)
-        out = more if out is None else out.unionByName(more)
-    return out if out is not None else index.spark.createDataFrame([], "doc_id long, query_id long")
+    hits = SetMatcher(chains, index).matches(survivors(chains, index) if screen else None)
+    named = hits.withColumnRenamed("doc_id", "path_id").join(paths, "path_id").select("label_path", "query_id")
+    groups = named.groupBy("label_path").agg(F.sort_array(F.collect_set("query_id")).alias("queries"))
+    return pairs.join(groups, "label_path").select("doc_id", F.explode("queries").alias("query_id")).distinct()
 
 
 def _shared(nodes: DataFrame, index: StepIndex, **how) -> DataFrame:

@@ -82,7 +82,7 @@ def item_spec(depth: int, level: int, prefix: str = "") -> N:
     brand = f"replace({prefix}p_brand, '#', '_')"
     words = [f"split({prefix}p_name, ' ')[{k}]" for k in (0, 1)]
     item = N(lit("item"), children=[N(f"replace({prefix}p_type, ' ', '_')", children=[N(brand, children=[N(words[0], children=[N(words[1])])])])])
-    if level + 1 < depth and not prefix:
+    if depth > 7 and level + 1 < depth and not prefix:
         item.children.append(N(lit("related"), children=[item_spec(depth, level + 2, "r_")]))
     return item
 
