@@ -12,6 +12,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pathsieve.session import ship
+
 NODE_SCHEMA = "doc_id long, pre int, fin int, level int, parent int, tag string, attrs map<string,string>, text string, label_path string"
 
 
@@ -101,7 +103,7 @@ def sale_spec(depth: int) -> N:
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def _places(spark: SparkSession, sf_dir: str, who: str) -> DataFrame:

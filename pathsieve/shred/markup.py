@@ -19,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathsieve.session import ship
+
 NODE_SCHEMA = "doc_id long, pre int, fin int, level int, parent int, tag string, attrs map<string,string>, text string, label_path string"
 # Fixed patterns and word lists.
 TAG = r"""<(?:[^<>"']|"[^"]*"|'[^']*')*>"""
@@ -178,7 +180,7 @@ def ill_formed(docs: DataFrame, html: bool = False) -> DataFrame:
 
 def page_tree(spark, sf_dir: str) -> DataFrame:
     """The pages as trees, repaired."""
-    return nodes(spark.read.parquet(f"{sf_dir}/pages.parquet").selectExpr("page_id AS doc_id", "html AS body"), "lenient", html=True)
+    return nodes(ship(spark).read.parquet(f"{sf_dir}/pages.parquet").selectExpr("page_id AS doc_id", "html AS body"), "lenient", html=True)
 
 
 def to_markup(nodes: DataFrame) -> DataFrame:
