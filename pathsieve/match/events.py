@@ -9,6 +9,7 @@ Arrow batch, holds one document at a time and shuffles nothing.
 
 from __future__ import annotations
 
+import re
 import time
 from collections import defaultdict
 from collections.abc import Iterator
@@ -19,9 +20,11 @@ from pyspark.sql import functions as F
 
 from pathsieve.index.build import StepIndex
 from pathsieve.match.screen import choose_keys
-from pathsieve.paths.steps import Step
+from pathsieve.paths.steps import Step, prefix_regex
 
 COUNTERS = ("touched", "entered", "screened_in", "step_checks", "promotions", "prefix_checks", "prefix_failures")
+#: Prefix verdicts a worker remembers; a full memory is emptied.
+REMEMBERED = 2_000_000
 OUT = "doc_id long, matched array<long>, micros long, " + ", ".join(f"{c} long" for c in COUNTERS)
 
 
@@ -60,6 +63,9 @@ class Engine:
         self.automata, self.starts = index_parts["automata"], index_parts["starts"]
         self.nested, self.screen = nested, screen
         self.live: dict[str, list[tuple]] = defaultdict(list)
+        #: Prefixes without filters depend on the open names alone: (query, open names) -> does the prefix fit.
+        self.patterns: dict[int, re.Pattern] = {}
+        self.fits: dict[tuple[int, str], bool] = {}
         self.shallow, self.start_entry = [], {}
         for (query, branch), a in sorted(self.automata.items()):
             if branch:
@@ -71,6 +77,8 @@ class Engine:
             s = a.steps[at]
             # (query, steps, state, needed level or -1, least level, prefix length, level floor is relative)
             entry = (query, a.steps, at, s.min_gap if at == 0 and not s.gap_open else -1, s.min_gap if at == 0 else 0, at, ())
+            if at and not any(p.dnf for p in a.steps[:at]):
+                self.patterns[query] = re.compile(prefix_regex(a.steps, at + 1))
             self.live[s.tag].append(entry)
             self.start_entry[query] = (s.tag, entry)
         self.keys: dict[str, list[tuple]] = defaultdict(list)
@@ -184,6 +192,7 @@ class Engine:
                     live[tag].append(entry)
         grown: dict[str, dict] = defaultdict(dict)
         stack: list[int] = []
+        names: list[str] = []
         undo: list[list] = []
         star = "*"
         for i, node in enumerate(doc):
@@ -192,6 +201,9 @@ class Engine:
                 for tag, key in undo.pop():
                     del grown[tag][key]
             stack.append(i)
+            names = names[: len(stack) - 1]
+            names.append(node[3])
+            path = "/" + "/".join(names)
             mine: list = []
             level = node[2]
             looked = [*live.get(node[3], ()), *live.get(star, ()), *grown.get(node[3], {}).values(), *grown.get(star, {}).values()]
@@ -208,7 +220,15 @@ class Engine:
                 ways = [marks]
                 if prefix:
                     n["prefix_checks"] += 1
-                    ways = self.prefix_marks(query, steps, k, stack, doc)
+                    if query in self.patterns:
+                        fits = self.fits.get((query, path))
+                        if fits is None:
+                            if len(self.fits) >= REMEMBERED:
+                                self.fits.clear()
+                            fits = self.fits[query, path] = bool(self.patterns[query].match(path))
+                        ways = [marks] if fits else []
+                    else:
+                        ways = self.prefix_marks(query, steps, k, stack, doc)
                     if not ways:
                         n["prefix_failures"] += 1
                         continue

@@ -91,14 +91,14 @@ class SetMatcher:
         met = met.where(at_start.otherwise(True))
         return self.holds(met)
 
-    def move(self, live: DataFrame, rows: list[tuple], up: bool = False, extra: list[str] | None = None) -> DataFrame:
+    def move(self, live: DataFrame, rows: list[tuple], up: bool = False, extra: list[str] | None = None, steps: DataFrame | None = None) -> DataFrame:
         """Instances one step further: to a descendant that the next step accepts, or up to an ancestor.
 
         ``live`` has doc_id, query_id, branch, pre, fin, level and ``seq`` of the step to go to, with that step's gap in
         ``need_gap`` and ``need_open`` when going up (the gap belongs to the step that is left).
         """
         extra = extra or []
-        steps = self.steps(rows).withColumnRenamed("tag", "key")
+        steps = (self.steps(rows) if steps is None else steps).withColumnRenamed("tag", "key")
         at = live.select(
             "doc_id", "query_id", "branch", "seq", *extra, F.col("pre").alias("from_pre"), F.col("fin").alias("from_fin"), F.col("level").alias("from_level"),
             *(["need_gap", "need_open"] if up else []))
@@ -121,14 +121,13 @@ class SetMatcher:
         live = self.scratch.keep(live)
         done = live.where("is_final").select(*out)
         longest = max((len(a.steps) for a in automata), default=0)
-        for k in range(first + 1, longest + 1):
-            rows = [self.row(a, s) for a in automata for s in a.steps[1:] if s.seq >= k]
-            if not rows:
-                break
+        rows = [self.row(a, s) for a in automata for s in a.steps[1:]]
+        steps = self.steps(rows) if rows else None
+        for _ in range(first + 1, longest + 1):
             going = live.where("NOT is_final")
             if self.stop_on_match:
                 going = going.join(done.distinct(), out, "left_anti")
-            live = self.scratch.keep(self.instances(self.move(going.withColumn("seq", F.col("seq") + 1), rows, extra=extra), extra))
+            live = self.scratch.keep(self.instances(self.move(going.withColumn("seq", F.col("seq") + 1), rows, extra=extra, steps=steps), extra))
             done = done.unionByName(live.where("is_final").select(*out))
         return done.distinct()
 
@@ -168,7 +167,8 @@ class SetMatcher:
         mains = [a for a in self.index.mains if a.steps]
         starts = self.index.starts
         by_pattern = [a for a in mains if self.prefix == "pattern" and not any(s.filtered for s in a.steps[: starts[a.query_id] - 1])]
-        by_walk = [a for a in mains if a not in by_pattern] if len(by_pattern) < len(mains) else []
+        fast = {a.query_id for a in by_pattern}
+        by_walk = [a for a in mains if a.query_id not in fast]
         found = []
         regexes = {q: r for _, q, seq, _, _, r, _ in self.index.entries(True) if seq > 1}
         if by_pattern:
