@@ -18,9 +18,12 @@ from pathsieve.index.build import StepIndex
 from pathsieve.match import events
 from pathsieve.match.screen import survivor_share, survivors
 from pathsieve.match.sets import SetMatcher
+from pathsieve.scratch import Scratch
 
 #: 'auto' screens where at most this share of the queries survives.
 WORTH_SCREENING = 0.5
+#: Matched (label path, query) pairs are broadcast up to this number, counted first; more are joined by shuffle.
+BROADCAST_PAIRS = 2_000_000
 
 
 def filter_docs(
@@ -60,13 +63,16 @@ def by_label_paths(nodes: DataFrame, index: StepIndex, screen: bool = False) ->
 
     ``screen`` drops (path, query) pairs whose names the path lacks, which is the screen applied to one path.
     """
-    pairs = nodes.select("doc_id", "label_path").distinct()
-    paths = pairs.select("label_path").distinct().withColumn("path_id", F.xxhash64("label_path"))
-    chains = path_chains(paths)
+    paths = nodes.select("label_path").distinct().withColumn("path_id", F.xxhash64("label_path"))
+    scratch = Scratch(index.spark, "paths")
+    paths = scratch.keep(paths)
+    chains = scratch.keep(path_chains(paths))
     hits = SetMatcher(chains, index).matches(survivors(chains, index) if screen else None)
     named = hits.withColumnRenamed("doc_id", "path_id").join(paths, "path_id").select("label_path", "query_id")
-    groups = named.groupBy("label_path").agg(F.sort_array(F.collect_set("query_id")).alias("queries"))
-    return pairs.join(groups, "label_path").select("doc_id", F.explode("queries").alias("query_id")).distinct()
+    groups = scratch.keep(named.groupBy("label_path").agg(F.sort_array(F.collect_set("query_id")).alias("queries")))
+    size = groups.agg(F.coalesce(F.sum(F.size("queries")), F.lit(0))).first()[0]
+    side = F.broadcast(groups) if size <= BROADCAST_PAIRS else groups.hint("merge")
+    return nodes.select("doc_id", "label_path").join(side, "label_path").select("doc_id", F.explode("queries").alias("query_id")).distinct()
 
 
 def _shared(nodes: DataFrame, index: StepIndex, **how) -> DataFrame:
