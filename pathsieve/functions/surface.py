@@ -7,6 +7,7 @@ import json
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType
 
 from pathsieve.index.build import StepIndex
 from pathsieve.match.events import Engine, as_documents, index_parts
@@ -22,7 +23,7 @@ def path_match(body: str, path: str) -> Column:
     return F.expr(f"xpath_boolean({body}, '{shown}')")
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(IntegerType())
 def element_count(body: pd.Series) -> pd.Series:
     """Elements of a possibly ill-formed page."""
     return body.map(lambda x: len(repair(x)))
