@@ -38,7 +38,7 @@ def main() -> None:
 
     guide = guide_rows(trees.guide(trees.sale_tree(spark, sf_dir, 5)))
     drawn = queries(guide, 10_000, 5)
-    for v, (start, screened) in X.VARIANTS.items():
+    for v, (start, screened) in ((k, X.VARIANTS[k]) for k in ("M1", "M4")):
         timed(f"X7_{v}_all_sales_10k_queries", lambda: filter_docs(trees.sale_tree(spark, sf_dir, 5), ix.build(spark, drawn, start), screen=screened, engine="paths"))
     timed("match_balanced_screened_sets", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H1), "balanced", True))
     timed("match_nested", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H5), "balanced"))

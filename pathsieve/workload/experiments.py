@@ -75,3 +75,52 @@ def run(spark: SparkSession, sf_dir: str, setting: Setting, documents: int = 200
 
 def smaller(setting: Setting, profiles: int) -> Setting:
     return replace(setting, profiles=min(setting.profiles, profiles))
+
+
+def ablation(spark: SparkSession, sf_dir: str, setting: Setting, documents: int = 100) -> list[dict]:
+    """Pivot choice (first, greedy, frozen in batches) by list skew, and key policies of the screen by key list skew and survivors."""
+    from pathsieve.match import screen
+    from pathsieve.paths.steps import compile_query, decompose
+
+    nodes = trees.sale_tree(spark, sf_dir, setting.depth)
+    guide = guide_rows(trees.guide(nodes))
+    drawn = queries(guide, setting.profiles, setting.depth, setting.wild, setting.filter_level, setting.theta)
+    out = []
+    for start in ("first", "balanced"):
+        out.append({"what": f"pivot {start}", **measures.list_profile(ix.build(spark, drawn, start))})
+    steps = decompose(spark, [compile_query(q, p)[0] for q, p in drawn])
+    for batch in (setting.profiles // 10 or 1, setting.profiles):
+        chosen = ix.choose_pivots_batched(spark, steps, batch).join(steps, ["query_id", "seq"]).groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
+        index = ix.StepIndex(spark, "balanced", "exact", lengths={r["tag"]: r["n"] for r in chosen.collect()})
+        out.append({"what": f"pivot batched {batch}", **measures.list_profile(index)})
+    index = ix.build(spark, drawn, "balanced")
+    frequency = {child: n for _, child, _, n in guide}
+    sample = nodes.join(F.broadcast(nodes.select("doc_id").distinct().orderBy(F.xxhash64("doc_id")).limit(documents)), "doc_id", "left_semi")
+    for policy in ("balanced", "first", "rarest"):
+        lists: dict[str, int] = {}
+        for _, key, _ in screen.choose_keys(index, policy, frequency):
+            lists[key] = lists.get(key, 0) + 1
+        kept = screen.survivors(sample, index, policy, frequency).count()
+        out.append({"what": f"key {policy}", "longest": max(lists.values()), "names": len(lists), "survivors": kept / (documents * setting.profiles)})
+    return out
+
+
+def main(argv: list[str]) -> None:
+    """``python -m pathsieve.workload.experiments SF_DIR PROFILES DOCUMENTS [NAME...]``: one JSON line per setting and variant."""
+    import json
+
+    from pathsieve.session import local
+
+    sf_dir, profiles, documents, names = argv[0], int(argv[1]), int(argv[2]), argv[3:]
+    spark = local()
+    spark.sparkContext.setLogLevel("ERROR")
+    for s in settings(profiles, tuple(sorted({min(p, profiles) for p in (1_000, 10_000, 50_000, 100_000)}))):
+        if not names or any(s.name.startswith(n) for n in names):
+            for row in run(spark, sf_dir, s, documents):
+                print(json.dumps({k: round(v, 5) if isinstance(v, float) else v for k, v in row.items()}), flush=True)
+
+
+if __name__ == "__main__":
+    import sys
+
+    main(sys.argv[1:])
