@@ -100,7 +100,8 @@ def _near(a: str, b: str) -> F.Column:
 
 def _meetings(fps: DataFrame, scratch: Scratch) -> DataFrame:
     """(half, point, flips, fp, n) where n > 1 fingerprints share a point."""
-    points = _points(fps)
+    # The fingerprints fill few partitions, their points sixty times as many rows.
+    points = _points(fps.repartition(int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions")), "fp"))
     sized = points.groupBy("half", "point").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     return scratch.keep(points.join(sized.hint("merge"), ["half", "point"]))
 
