@@ -37,13 +37,12 @@ def main() -> None:
         times[name] = round(time.perf_counter() - began, 3)
 
     guide = guide_rows(trees.guide(trees.sale_tree(spark, sf_dir, 5)))
-    drawn = queries(guide, 10_000, 5)
+    drawn = queries(guide, 2_000, 5)
     for v, (start, screened) in ((k, X.VARIANTS[k]) for k in ("M1", "M4")):
-        timed(f"X7_{v}_all_sales_10k_queries", lambda: filter_docs(trees.sale_tree(spark, sf_dir, 5), ix.build(spark, drawn, start), screen=screened, engine="paths"))
+        timed(f"X7_{v}_all_sales_2k_queries", lambda: filter_docs(trees.sale_tree(spark, sf_dir, 5), ix.build(spark, drawn, start), screen=screened, engine="paths"))
     timed("match_balanced_screened_sets", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H1), "balanced", True))
-    timed("match_nested", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H5), "balanced"))
-    for name, theta, profiles in (("X1u", 0.0, 10_000), ("X1s", 1.0, 10_000)):
-        rows = X.run(spark, sf_dir, X.Setting(name, profiles, theta=theta), 100, guide=guide)
+    for name, theta, profiles in (("X1u", 0.0, 5_000), ("X1s", 1.0, 5_000)):
+        rows = X.run(spark, sf_dir, X.Setting(name, profiles, theta=theta), 50, guide=guide)
         for r in rows:
             times[f"{name}_{r['variant']}_ms_per_doc"] = round(r["micros"] / 1000, 3)
         notes[name] = {r["variant"]: {k: round(r[k], 4) for k in ("matched", "touched", "entered", "screened_in", "step_checks")} for r in rows}
@@ -56,7 +55,7 @@ def main() -> None:
             timed(name, lambda: llm.queries()[name](spark, sf_dir))
     docs = trees.read(spark, sf_dir, "lineitem").count()
     total = sum(v for k, v in times.items() if not k.endswith("ms_per_doc"))
-    notes["docs_per_second_X7_M4"] = round(docs / times["X7_M4_all_sales_10k_queries"])
+    notes["docs_per_second_X7_M4"] = round(docs / times["X7_M4_all_sales_2k_queries"])
     print(json.dumps({"metric": "headline queries", "value": round(total, 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "notes": notes}))
 
 

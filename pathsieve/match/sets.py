@@ -51,10 +51,10 @@ class SetMatcher:
         kept = nodes if "*" in wanted else nodes.where(F.col("tag").isin(*sorted(wanted))) if len(wanted) <= 500 else nodes
         empty = {"attrs": F.lit(None).cast("map<string,string>"), "text": F.lit(None).cast("string")}
         columns = [c if used or c not in empty else empty[c].alias(c) for c in NODE]
-        self.nodes, self.used = kept.select(*columns), used
-        self.satisfied: DataFrame | None = None
-        #: Instances of a round are read twice (those that end, those that go on), so a round is a table.
+        #: Nodes are read in every round and instances twice (those that end, those that go on), so both are tables.
         self.scratch = Scratch(self.spark, "instances")
+        self.nodes, self.used = self.scratch.keep(kept.select(*columns)), used
+        self.satisfied: DataFrame | None = None
 
     def steps(self, rows: list[tuple]) -> DataFrame:
         """A step table for a join; broadcast while its checked size allows."""
