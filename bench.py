@@ -35,6 +35,7 @@ def main() -> None:
         if made is not None:
             filter_time(made)
         times[name] = round(time.perf_counter() - began, 3)
+        print(name, times[name], file=sys.stderr, flush=True)
 
     guide = guide_rows(trees.guide(trees.sale_tree(spark, sf_dir, 5)))
     drawn = queries(guide, 2_000, 5)

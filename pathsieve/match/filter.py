@@ -61,18 +61,22 @@ def path_chains(paths: DataFrame) -> DataFrame:
 def by_label_paths(nodes: DataFrame, index: StepIndex, screen: bool = False) -> DataFrame:
     """Structure-only matching: the index meets each distinct label path once, as a chain of nodes.
 
-    ``screen`` drops (path, query) pairs whose names the path lacks, which is the screen applied to one path.
+    ``screen`` drops (path, query) pairs whose names the path lacks, which is the screen applied to one path. What is
+    shuffled of the corpus is a document's set of matched paths; queries are looked up and made distinct after that,
+    within the document's own task, so the (document, query) pairs themselves never move.
     """
     paths = nodes.select("label_path").distinct().withColumn("path_id", F.xxhash64("label_path"))
     scratch = Scratch(index.spark, "paths")
     paths = scratch.keep(paths)
     chains = scratch.keep(path_chains(paths))
     hits = SetMatcher(chains, index).matches(survivors(chains, index) if screen else None)
-    named = hits.withColumnRenamed("doc_id", "path_id").join(paths, "path_id").select("label_path", "query_id")
-    groups = scratch.keep(named.groupBy("label_path").agg(F.sort_array(F.collect_set("query_id")).alias("queries")))
-    size = groups.agg(F.coalesce(F.sum(F.size("queries")), F.lit(0))).first()[0]
-    side = F.broadcast(groups) if size <= BROADCAST_PAIRS else groups.hint("merge")
-    return nodes.select("doc_id", "label_path").join(side, "label_path").select("doc_id", F.explode("queries").alias("query_id")).distinct()
+    lists = scratch.keep(hits.groupBy(F.col("doc_id").alias("path_id")).agg(F.sort_array(F.collect_set("query_id")).alias("queries")))
+    size = lists.agg(F.coalesce(F.sum(F.size("queries")), F.lit(0))).first()[0]
+    side = F.broadcast if size <= BROADCAST_PAIRS else (lambda df: df.hint("merge"))
+    names = side(paths.join(lists.select("path_id"), "path_id", "left_semi"))
+    held = nodes.select("doc_id", "label_path").join(names, "label_path").groupBy("doc_id").agg(F.collect_set("path_id").alias("ids"))
+    met = held.select("doc_id", F.explode("ids").alias("path_id")).join(side(lists), "path_id")
+    return met.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("queries"))).alias("queries")).select("doc_id", F.explode("queries").alias("query_id"))
 
 
 def _shared(nodes: DataFrame, index: StepIndex, **how) -> DataFrame:
