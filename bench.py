@@ -1,10 +1,15 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line."""
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
+
+A query that runs longer than $BENCH_LIMIT seconds (100 by default) is stopped and one that would start later than
+$BENCH_TOTAL seconds (360) is not run; both are named in the notes and have no time in ``queries``.
+"""
 
 from __future__ import annotations
 
 import json
 import os
 import sys
+import threading
 import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
@@ -24,29 +29,50 @@ def main() -> None:
     from pathsieve.operators import trees
     from pathsieve.plans import queries as P
     from pathsieve.workload import experiments as X
-    from pathsieve.workload.queries import guide_rows, queries
+    from pathsieve.workload.queries import queries
 
     times: dict[str, float] = {}
     notes: dict = {}
 
+    limit, last_start = (float(os.environ.get(k, d)) for k, d in (("BENCH_LIMIT", "100"), ("BENCH_TOTAL", "360")))
+    started = time.perf_counter()
+
     def timed(name: str, make) -> None:
         began = time.perf_counter()
-        made = make()
-        if made is not None:
-            filter_time(made)
-        times[name] = round(time.perf_counter() - began, 3)
-        print(name, times[name], file=sys.stderr, flush=True)
+        if began - started > last_start:
+            notes.setdefault("not_run", []).append(name)
+            return
+        over = threading.Event()
 
-    guide = guide_rows(trees.guide(trees.sale_tree(spark, sf_dir, 5)))
-    drawn = queries(guide, 2_000, 5)
-    for v, (start, screened) in ((k, X.VARIANTS[k]) for k in ("M1", "M4")):
-        timed(f"X7_{v}_all_sales_2k_queries", lambda: filter_docs(trees.sale_tree(spark, sf_dir, 5), ix.build(spark, drawn, start), screen=screened, engine="paths"))
-    timed("match_balanced_screened_sets", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H1), "balanced", True))
-    for name, theta, profiles in (("X1u", 0.0, 5_000), ("X1s", 1.0, 5_000)):
-        rows = X.run(spark, sf_dir, X.Setting(name, profiles, theta=theta), 50, guide=guide)
+        def stop() -> None:
+            over.set()
+            spark.sparkContext.cancelAllJobs()
+
+        alarm = threading.Timer(limit, stop)
+        alarm.start()
+        try:
+            made = make()
+            if made is not None:
+                filter_time(made)
+            times[name] = round(time.perf_counter() - began, 3)
+        except Exception:
+            if not over.is_set():
+                raise
+            notes.setdefault("stopped_at_limit", []).append(name)
+        finally:
+            alarm.cancel()
+        print(name, times.get(name, "stopped"), file=sys.stderr, flush=True)
+
+    def experiment(name: str, theta: float) -> None:
+        rows = X.run(spark, sf_dir, X.Setting(name, 5_000, theta=theta), 50, guide=guide)
         for r in rows:
             times[f"{name}_{r['variant']}_ms_per_doc"] = round(r["micros"] / 1000, 3)
         notes[name] = {r["variant"]: {k: round(r[k], 4) for k in ("matched", "touched", "entered", "screened_in", "step_checks")} for r in rows}
+
+    guide = P.schema_guide()
+    drawn = queries(guide, 2_000, 5)
+    for v, (start, screened) in ((k, X.VARIANTS[k]) for k in ("M1", "M4")):
+        timed(f"X7_{v}_all_sales_2k_queries", lambda: filter_docs(trees.sale_tree(spark, sf_dir, 5), ix.build(spark, drawn, start), screen=screened, engine="paths"))
     try:
         from pathsieve.llm import entry as llm
     except ImportError:
@@ -54,9 +80,13 @@ def main() -> None:
     if llm:
         for name in ("op1_quality_crf", "op2_simhash_ball", "op4_lang_zstd", "op5_source_mix", "op6_html_blocks", "op7_secret_ownership", "op8_byte_bpe", "op9_multiset_hash", "op10_digest_index"):
             timed(name, lambda: llm.queries()[name](spark, sf_dir))
+    timed("X1u", lambda: experiment("X1u", 0.0))
+    timed("X1s", lambda: experiment("X1s", 1.0))
+    timed("match_balanced_screened_sets", lambda: P.matched(trees.order_tree(spark, sf_dir), P.numbered(P.H1), "balanced", True))
     docs = trees.read(spark, sf_dir, "lineitem").count()
     total = sum(v for k, v in times.items() if not k.endswith("ms_per_doc"))
-    notes["docs_per_second_X7_M4"] = round(docs / times["X7_M4_all_sales_2k_queries"])
+    if (took := times.get("X7_M4_all_sales_2k_queries")):
+        notes["docs_per_second_X7_M4"] = round(docs / took)
     print(json.dumps({"metric": "headline queries", "value": round(total, 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "notes": notes}))
 
 

@@ -276,6 +276,6 @@ def text_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 def guide(nodes: DataFrame) -> DataFrame:
     """parent_tag, child_tag, level, documents, required: which names occur below which, and in how many documents."""
     pairs = nodes.selectExpr("doc_id", "level", "tag AS child_tag", "CASE WHEN level = 1 THEN '' ELSE element_at(split(label_path, '/'), -2) END AS parent_tag")
-    total = nodes.select("doc_id").distinct().count()
+    total = nodes.where("level = 1").select("doc_id").distinct().count()  # every document has a root
     per = pairs.distinct().groupBy("parent_tag", "child_tag", "level").agg(F.count(F.lit(1)).alias("documents"))
     return per.withColumn("required", F.col("documents") == total)
