@@ -188,6 +188,23 @@ def test_language(spark, odd, none):
     assert {r.lang_pred for r in lang_zstd.identify(odd, {}).collect()} == {"und"}
 
 
+def test_language_unequal(spark):
+    """A rare label, one without letters and one of long documents only leave the other dictionaries whole."""
+    docs = entry.table(spark, "/root/testdata/sf0.01", "documents").select("doc_id", "text", "lang")
+    full = lang_zstd.train(docs.where(~entry.is_held_out()))
+    finnish = "kissa istuu ikkunalla ja katselee lintuja jotka lentelevat puiden ylla aamun sarastaessa"
+    long = " ".join(f"{'bcdfghjklm'[i % 10]}{'aeiou'[i // 10 % 5]}{'nprstvzxqw'[i // 50 % 10]}u{'kl'[i // 500 % 2]}" for i in range(0, 210_000, 7))
+    more = [(9_000_000, finnish, "fi"), (9_000_003, "123 456 --", "xx"), (9_000_004, None, "xx"), (9_000_005, long, "lo")]
+    given = docs.where(~entry.is_held_out()).unionByName(spark.createDataFrame(more, docs.schema))
+    dictionaries = lang_zstd.train(given)
+    assert "xx" not in dictionaries and len(dictionaries["fi"]) == len(finnish) and len(dictionaries["lo"]) > 50_000
+    assert all(len(dictionaries[k]) == lang_zstd.DICT_BYTES for k in full) and all(dictionaries[k] == full[k] for k in full)
+    tried = docs.where(entry.is_held_out()).unionByName(spark.createDataFrame([(9_100_000, "lintuja jotka istuu puiden ylla ja katselee ikkunalla", "fi")], docs.schema))
+    got = lang_zstd.identify(tried.select("doc_id", "text"), dictionaries).join(tried.select("doc_id", "lang"), "doc_id").collect()
+    assert sum(r.lang == r.lang_pred for r in got) >= 0.98 * len(got)
+    assert [r.lang_pred for r in got if r.doc_id == 9_100_000] == ["fi"]
+
+
 # -- 5 ------------------------------------------------------------------------------------------------------------
 
 
