@@ -1,11 +1,13 @@
 """Main text of web pages by the distribution of text over line blocks.
 
 Markup is read once into lines, a line being the text between two block-level tags. Lines inside scripts, forms, menus,
-headers, footers, sidebars, adverts, notices, reader comments and the like count as length 0, as do lines that are
-mostly links; where a page marks its article, lines outside it count as 0 too. Lengths are summed over a sliding
-window of WINDOW lines. A surge is where the sum passes the threshold (SURGE characters, or half of the largest sum
-on pages that have less), a dive where the window has run empty; what lies between, without the lines of length 0,
-is the text. Inside a marked article any text is a surge, so short closing paragraphs stay.
+headers, footers, sidebars, adverts, notices, reader comments and the like count as length 0. Where a page marks its
+article, all other lines inside it are the text, links or not. Elsewhere lines that are mostly links count as 0 too, and
+lengths are summed over a sliding window of WINDOW lines. The surge is where the sum first passes the threshold (SURGE
+characters, or half of the largest sum on pages that have less), the dive where the window has run empty for the last
+time: what an advert or a list interrupts in between is resumed, however short. Between the two, lines of length 0 are
+left out but for link lines in runs shorter than WINDOW, which are part of the text and not a list of links. Short lines
+after the text that nothing marks as a footer or an aside are kept with it.
 
 Line breaks and white space inside a block become one space, character references are decoded after the markup is
 gone, and blocks are joined by one line feed. Null and empty pages, and pages without text, give the empty string;
@@ -45,7 +47,7 @@ ROLES = {"navigation", "banner", "contentinfo", "complementary", "search", "aler
 KEPT_WHOLE = {"html", "body", "article", "main", "h1", "h2", "h3", "h4", "h5", "h6"}
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(.*?)(?:\]\]>|\Z)|<([!?])[^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
-_NAMED = re.compile(r"""\b(class|id|role|hidden|aria-hidden)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
+_ATTRIBUTE = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 _RAW_END = {t: re.compile(rf"</{t}\s*>", re.I) for t in RAW}
 _WORDS = re.compile(r"[a-z]+|[0-9]+", re.I)
 
@@ -56,7 +58,7 @@ def _set_aside(tag: str, attributes: str) -> bool:
         return True
     if tag in KEPT_WHOLE and tag not in ("article",) or not attributes:
         return False
-    for name, *values in _NAMED.findall(attributes):
+    for name, *values in _ATTRIBUTE.findall(attributes):
         value, name = "".join(values).lower(), name.lower()
         if name == "hidden" or name == "aria-hidden" and value == "true" or name == "role" and value in ROLES:
             return True
@@ -68,9 +70,9 @@ def _set_aside(tag: str, attributes: str) -> bool:
     return False
 
 
-def lines_of(page: str) -> list[tuple[str, int, bool]]:
-    """(text, effective length, lies in a marked article) of every non-empty line of a page, in order."""
-    out: list[tuple[str, int, bool]] = []
+def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
+    """(text, is set aside, lies in a marked article, is mostly links) of every non-empty line of a page, in order."""
+    out: list[tuple[str, bool, bool, bool]] = []
     stack: list[tuple[str, bool]] = []
     held: list[str] = []
     state = {"aside": 0, "article": 0, "links": 0, "linked": 0, "off": False, "in": False}
@@ -87,8 +89,7 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
         if held:
             text = " ".join(html.unescape("".join(held)).split())
             if text:
-                size = 0 if state["off"] or state["linked"] > LINK_SHARE * sum(map(len, held)) else len(text)
-                out.append((text, size, state["in"]))
+                out.append((text, state["off"], state["in"], state["linked"] > LINK_SHARE * sum(map(len, held))))
             held.clear()
 
     def pop_to(at: int) -> None:
@@ -150,15 +151,24 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
 
 def main_text(page: str | None) -> str:
     lines = lines_of(page or "")
-    marked = any(inside and size for _, size, inside in lines)
-    sizes = [size if inside or not marked else 0 for _, size, inside in lines]
+    if any(inside and not aside and not linked for _, aside, inside, linked in lines):
+        return "\n".join(text for text, aside, inside, _ in lines if inside and not aside)
+    sizes = [0 if aside or linked else len(text) for text, aside, _, linked in lines]
+    if not any(sizes):
+        return ""
     sums = [sum(sizes[i : i + WINDOW]) for i in range(len(sizes))]
-    surge = 0 if marked else min(SURGE, max(sums, default=0) / 2)
-    kept, inside = [], False
-    for (text, _, _), size, total in zip(lines, sizes, sums):
-        inside = total > 0 if inside else total > surge
-        if inside and size:
-            kept.append(text)
+    surge = min(SURGE, max(sums) / 2)
+    start = next(i for i, total in enumerate(sums) if total > surge)
+    start = next(i for i in range(start, len(sizes)) if sizes[i])
+    dive = max(i for i, size in enumerate(sizes) if size)
+    kept: list[str] = []
+    run: list[str] = []  # of link lines
+    for (text, aside, _, _), size in zip(lines[start : dive + 1], sizes[start : dive + 1]):
+        if size:
+            kept += [*(run if len(run) < WINDOW else []), text]
+            run = []
+        elif not aside:
+            run.append(text)
     return "\n".join(kept)
 
 

@@ -240,6 +240,23 @@ def test_html():
     assert html_blocks.main_text(long).count("\n") == 299
 
 
+def test_html_whole():
+    """Interruptions, links in the text and attribute values that look like attributes lose nothing."""
+    text, end = "word " * 40, "A short closing line."
+    ads = "<div class='ad'>Buy</div>" * 3
+    links = "".join(f"<li><a href='{k}'>Link {k}</a></li>" for k in range(4))
+    see = "<p><a href='r'>See the full report here</a>.</p>"
+    body = f"<body><div><ul>{links}</ul><p>{text}</p>{ads}<ul>{links}</ul><p>{end}</p><ul>{links}</ul></div></body>"
+    assert html_blocks.main_text(body) == f"{text.strip()}\n{end}"
+    assert html_blocks.main_text(f"<p>{text}</p>{ads}{see}<p>{end}</p>") == f"{text.strip()}\nSee the full report here.\n{end}"
+    marked = f"<nav><a>Home</a></nav><article><p>{text}</p>{see}<ol>{links}</ol><p>{end}</p></article>"
+    assert html_blocks.main_text(marked).split("\n") == [text.strip(), "See the full report here.", *(f"Link {k}" for k in range(4)), end]
+    for attribute in ("style='overflow:hidden'", "data-hidden='false'", "title='class=ad role=banner'", "data-id=ad"):
+        assert html_blocks.main_text(f"<body><div {attribute}><p>{text}</p></div><p>{end}</p>") == f"{text.strip()}\n{end}", attribute
+    for attribute in ("hidden", "HIDDEN=''", "class=ad", "aria-hidden = 'true'", "role=\"banner\""):
+        assert html_blocks.main_text(f"<body><div {attribute}><p>{text}</p></div><p>{end}</p>") == end, attribute
+
+
 def test_html_pages(spark, sf):
     pages = {r.page_id: r for r in entry.table(spark, sf, "pages").collect()}
     for r in entry.op6_html_blocks(spark, sf).collect():
