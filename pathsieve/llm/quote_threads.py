@@ -1,10 +1,12 @@
 """Chat formatting by linking quotations to the messages they quote.
 
-A line's quote level is the number of ``>`` signs it begins with. Runs of lines of one level are passages; a passage
-and each of its lines are normalised (lower case, white space collapsed) and hashed. The same is done with what a message
+A line's quote level is the number of ``>`` signs it begins with. Runs of lines of one level are passages; a passage,
+each of its paragraphs (runs of non-blank lines) and each of its lines are normalised (lower case, white space collapsed)
+and hashed, so that whole, partial and re-wrapped quotations meet what they quote. The same is done with what a message
 itself says. The original of a hash is the earliest message of the conversation that says it, so each hash has one
 row however often it is repeated, and quotes meet originals by one equality join. A message answers the earlier
-message from which most of its shallowest linked quotation is taken (by characters; the later message on a tie).
+message from which most of its shallowest linked quotation is taken (by characters, a line or paragraph inside a linked larger unit not
+counted again; the later message on a tie). ``n_linked`` counts all linked units.
 
 Every message comes back without its quotes and without the line that introduces them, with the turn it
 answers and the turn that began its thread; ordered by (conv_id, thread_turn, turn) a conversation reads in reply order,
@@ -19,10 +21,12 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from pathsieve.llm.components import components
 from pathsieve.scratch import Scratch
@@ -30,7 +34,8 @@ from pathsieve.scratch import Scratch
 _LEVEL = re.compile(r"\s*((?:>[ \t]*)+)(.*)", re.S)
 _INTRO = re.compile(r"\b(wrote|writes|said|says|schrieb|écrit|escribió)\s*:\s*$", re.I)
 UNIT = "struct<hash:binary,chars:int>"
-PARSED = f"own string, says array<{UNIT}>, quotes array<struct<level:int,hash:binary,chars:int>>, n_quotes int"
+QUOTE = "struct<level:int,passage:int,paragraph:int,grain:int,hash:binary,chars:int>"
+PARSED = f"own string, says array<{UNIT}>, quotes array<{QUOTE}>, n_quotes int"
 
 
 def _hash(text: str) -> tuple[bytes, int]:
@@ -38,17 +43,23 @@ def _hash(text: str) -> tuple[bytes, int]:
     return hashlib.blake2b(plain.encode("utf-8", "replace"), digest_size=16).digest(), len(plain)
 
 
-def _units(lines: list[str]) -> list[tuple[bytes, int]]:
-    """The passage as a whole and, if it has several, its lines; blank ones left out."""
-    said = [x for x in lines if x.strip()]
-    units = [_hash("\n".join(said))] if said else []
-    return units + ([_hash(x) for x in said] if len(said) > 1 else [])
+def _units(lines: list[str]) -> list[tuple[int, int, bytes, int]]:
+    """(paragraph, grain, hash, characters) of the passage (grain 0), its paragraphs (1) and their lines (2); none twice."""
+    paragraphs = [list(run) for full, run in groupby(lines, lambda x: bool(x.strip())) if full]
+    said = [x for run in paragraphs for x in run]
+    units = [(-1, 0, *_hash("\n".join(said)))] if said else []
+    for k, run in enumerate(paragraphs):
+        if len(paragraphs) > 1:
+            units.append((k, 1, *_hash("\n".join(run))))
+        if len(run) > 1:
+            units += [(k, 2, *_hash(x)) for x in run]
+    return units
 
 
 def parse(text: str | None) -> dict:
     """own text, hashes of what it says, hashes of what it quotes by level, number of quoted passages."""
     own: list[str] = []
-    quotes: list[dict] = []
+    quotes: dict[tuple[int, bytes], dict] = {}
     run: list[str] = []
     level = n = 0
 
@@ -56,7 +67,8 @@ def parse(text: str | None) -> dict:
         nonlocal n
         if level and run:
             n += 1
-            quotes.extend({"level": level, "hash": h, "chars": c} for h, c in _units(run))
+            for paragraph, grain, h, c in _units(run):
+                quotes.setdefault((level, h), {"level": level, "passage": n, "paragraph": paragraph, "grain": grain, "hash": h, "chars": c})
         run.clear()
 
     for line in (text or "").split("\n"):
@@ -79,12 +91,13 @@ def parse(text: str | None) -> dict:
         own.pop()
     while own and not own[0].strip():
         own.pop(0)
-    return {"own": "\n".join(own), "says": [{"hash": h, "chars": c} for h, c in dict.fromkeys(_units(own))], "quotes": quotes, "n_quotes": n}
+    says = dict.fromkeys((h, c) for _, _, h, c in _units(own))
+    return {"own": "\n".join(own), "says": [{"hash": h, "chars": c} for h, c in says], "quotes": list(quotes.values()), "n_quotes": n}
 
 
 def _parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     unit = pa.struct([("hash", pa.binary()), ("chars", pa.int32())])
-    quote = pa.struct([("level", pa.int32()), ("hash", pa.binary()), ("chars", pa.int32())])
+    quote = pa.struct([*((k, pa.int32()) for k in ("level", "passage", "paragraph", "grain")), ("hash", pa.binary()), ("chars", pa.int32())])
     kinds = {"own": pa.string(), "says": pa.list_(unit), "quotes": pa.list_(quote), "n_quotes": pa.int32()}
     for batch in batches:
         got = [parse(t) for t in batch.column(3).to_pylist()]
@@ -105,7 +118,11 @@ def link(messages: DataFrame) -> DataFrame:
     said = keyed.where("turn IS NOT NULL").select("conv", "turn", F.explode("says").alias("s")).select("conv", "turn", F.col("s.hash").alias("hash"))
     first = said.groupBy("conv", "hash").agg(F.min("turn").alias("origin"))
     met = asked.join(first.hint("merge"), ["conv", "hash"]).where("origin < turn")
-    votes = met.groupBy("conv", "turn", "level", "origin").agg(F.sum("chars").alias("chars"), F.count(F.lit(1)).alias("n"))
+    # A window is one message's passage, which was one row before: what a linked larger unit holds adds no characters.
+    least = lambda *inner: F.min("grain").over(Window.partitionBy("conv", "turn", "level", "passage", *inner))
+    met = met.withColumn("top", F.when(least() == 0, 0).otherwise(least("paragraph")))
+    chars = F.sum(F.when(F.col("grain") == F.col("top"), F.col("chars")).otherwise(0))
+    votes = met.groupBy("conv", "turn", "level", "origin").agg(chars.alias("chars"), F.count(F.lit(1)).alias("n"))
     chosen = votes.groupBy("conv", "turn").agg(
         F.max(F.struct((-F.col("level")).alias("near"), "chars", "origin"))["origin"].alias("parent_turn"), F.sum("n").alias("n_linked")
     )

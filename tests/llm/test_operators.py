@@ -172,6 +172,17 @@ def test_quotes(spark):
     assert by[1, 2].n_quotes == 2
 
 
+def test_quotes_in_parts(spark):
+    """Some paragraphs, re-wrapped, of a message of several; characters inside a linked paragraph count once."""
+    first = "The first paragraph goes on\nfor two lines.\n\nThe second one is\nwrapped too.\n\nA third."
+    wrapped = "> The first paragraph\n> goes on for two lines.\n>\n> The second one\n> is wrapped\n> too.\nYes."
+    once = "> aa bb\n> cc dd\n>\n> fourteen chars\nSo?"
+    rows = [(1, 0, first), (1, 1, "Something else"), (1, 2, wrapped), (2, 0, "aa bb\ncc dd\n\nx"), (2, 1, "fourteen chars"), (2, 2, once), (3, 0, first), (3, 1, "> The second one is wrapped\n> too.\nWhy?"), (4, 0, "whole"), (4, 1, "> whole\nok")]
+    got = {(r.conv_id, r.turn): r for r in quote_threads.link(spark.createDataFrame([(c, t, "user", x) for c, t, x in rows], "conv_id long, turn long, role string, text string")).collect()}
+    assert (got[1, 2].parent_turn, got[1, 2].thread_turn, got[1, 2].n_linked, got[1, 2].text) == (0, 0, 2, "Yes.")
+    assert (got[2, 2].parent_turn, got[3, 1].parent_turn, got[4, 1].parent_turn, got[4, 1].n_linked) == (1, 0, 0, 1)
+
+
 # -- 4 ------------------------------------------------------------------------------------------------------------
 
 
