@@ -24,6 +24,7 @@ def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """By op2's contract (four words, at most 4 of 64 bits), stricter than five words and similarity 0.8: see the README."""
     return simhash_ball.keep_first(docs)
 
 
