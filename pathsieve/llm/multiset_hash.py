@@ -4,7 +4,7 @@ A fingerprint has two parts, both sums of vectors hashed from pieces of the text
 
 * ``strong``: 16 lanes modulo 2^32, a paragraph's vector being its SHA-512 cut into sixteen words. Paragraphs are
   the non-blank lines. Equal multisets of paragraphs have equal sums whatever their order.
-* ``sketch``: 64 lanes modulo 2^16, a clause's vector being the signs of its 64-bit hash. Clauses are runs of up to
+* ``sketch``: 64 lanes modulo 2^32, so that no text of less than 2^31 clauses wraps, a clause's vector being the signs of its 64-bit hash. Clauses are runs of up to
   48 characters without line feed or sentence end. Sums of sign vectors keep inner products, so the cosine of two
   sketches estimates how much text two documents share.
 
@@ -39,15 +39,15 @@ def vector(text: str) -> F.Column:
     )
     sketch = (
         f"transform(array({counts}), x -> concat("
-        "transform(x.c, v -> pmod(2 * (v & 4294967295L) - x.n, 65536L)), "
-        "transform(x.c, v -> pmod(2 * shiftrightunsigned(v, 32) - x.n, 65536L))))[0]"
+        "transform(x.c, v -> pmod(2 * (v & 4294967295L) - x.n, 4294967296L)), "
+        "transform(x.c, v -> pmod(2 * shiftrightunsigned(v, 32) - x.n, 4294967296L))))[0]"
     )
     return F.struct(F.expr(strong).alias("strong"), F.expr(sketch).alias("sketch"))
 
 
 def _lanewise(a: str, b: str, sign: str) -> F.Column:
     part = lambda name, power: F.expr(f"zip_with({a}.{name}, {b}.{name}, (x, y) -> pmod(x {sign} y, {power}L))").alias(name)
-    return F.struct(part("strong", 1 << 32), part("sketch", 1 << 16))
+    return F.struct(part("strong", 1 << 32), part("sketch", 1 << 32))
 
 
 def combine(a: str, b: str) -> F.Column:
@@ -63,13 +63,13 @@ def remove(a: str, b: str) -> F.Column:
 def as_hex(vec: str) -> F.Column:
     return F.expr(
         f"lower(concat(array_join(transform({vec}.strong, v -> lpad(hex(v), 8, '0')), ''), "
-        f"array_join(transform({vec}.sketch, v -> lpad(hex(v), 4, '0')), '')))"
+        f"array_join(transform({vec}.sketch, v -> lpad(hex(v), 8, '0')), '')))"
     )
 
 
 def likeness(a: str, b: str) -> F.Column:
     """1 for equal fingerprints, else the cosine of the sketches read as signed lanes, at least 0."""
-    signed = lambda v: f"transform({v}.sketch, x -> cast(if(x >= 32768, x - 65536, x) as double))"
+    signed = lambda v: f"transform({v}.sketch, x -> cast(if(x >= 2147483648L, x - 4294967296L, x) as double))"
     dot = lambda x, y: f"aggregate(zip_with({x}, {y}, (p, q) -> p * q), 0D, (s, t) -> s + t)"
     return F.expr(
         f"CASE WHEN {a} = {b} THEN 1D ELSE transform(array(named_struct('a', {signed(a)}, 'b', {signed(b)})), z -> "

@@ -355,6 +355,17 @@ def test_edited(spark, docs, odd, monkeypatch):
     assert far.e > 0.35 and far.n < 0.15
 
 
+@pytest.mark.parametrize("copies", [40_000, 65_536])
+def test_edited_many_copies(spark, copies):
+    """One clause more often than 16 bits count: half of the text is still shared."""
+    df = spark.createDataFrame([(2, "ok\n" * copies), (1, "quite another line\nand one more\n" * 3)], "doc_id long, text string")
+    by = {r.doc_id: r for r in multiset_hash.edited(df).collect()}
+    assert by[2].near_edited > 0.99 and by[2].near_next < 0.9 and set(by[2].fingerprint[128:]) != {"0"}
+    vecs = df.select("doc_id", multiset_hash.vector("text").alias("a")).where("doc_id = 2").withColumn("b", F.col("a"))
+    both = vecs.select(multiset_hash.combine("a", "b").alias("c"), "a").select(multiset_hash.remove("c", "a").alias("d"), "a", "c")
+    assert both.select((F.col("d") == F.col("a")) & (multiset_hash.likeness("a", "c") > 0.99)).first()[0]
+
+
 # -- 10 -----------------------------------------------------------------------------------------------------------
 
 
