@@ -3,20 +3,51 @@
 from __future__ import annotations
 
 import re
+from bisect import bisect_left, bisect_right
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathsieve.index.build import StepIndex
-from pathsieve.match.events import Engine, as_documents, index_parts
-from pathsieve.paths.steps import path_regex
+from pathsieve.match.events import Engine, as_documents, decoded, index_parts
+from pathsieve.match.screen import required_names
+from pathsieve.paths.steps import Automaton, path_regex
+from pathsieve.session import ship
+from pathsieve.sizes import side, with_every
+
+
+class DocumentIndex:
+    """One document, indexed by element name, asked query by query."""
+
+    def __init__(self, doc: list, engine: Engine):
+        self.doc, self.engine, self.memo = doc, engine, {}
+        self.places: dict[str, list[int]] = {"*": list(range(len(doc)))}
+        for i, node in enumerate(doc):
+            self.places.setdefault(node[3], []).append(i)
+        self.starts = [node[0] for node in doc]
+        self.depth = max((node[2] for node in doc), default=0)
+
+    def holds(self, a: Automaton) -> bool:
+        if not a.steps:
+            return self.depth >= a.least_depth
+        return any(self._from(a, 0, i, 0) for i in self.places.get(a.steps[0].tag, ()))
+
+    def _from(self, a: Automaton, k: int, i: int, level: int) -> bool:
+        s, node = a.steps[k], self.doc[i]
+        gap = node[2] - level
+        if (gap < s.min_gap if s.gap_open else gap != s.min_gap) or s.dnf and not self.engine.settled(a.query_id, s, i, self.doc, self.memo):
+            return False
+        if k + 1 == len(a.steps):
+            return True
+        below = self.places.get(a.steps[k + 1].tag, ())
+        end = bisect_left(self.starts, node[1])
+        return any(self._from(a, k + 1, j, node[2]) for j in below[bisect_right(below, i) : bisect_left(below, end)])
 
 
 def _judged(docs: DataFrame, index: StepIndex, candidates: str | None) -> DataFrame:
-    """Each document evaluates its candidate queries (all, if none are named) one by one."""
-    import pyarrow as pa
-
-    sent = docs.sparkSession.sparkContext.broadcast(index_parts(index))
+    """Each document evaluates its candidate queries (all, if none are named) one by one through its index."""
+    sent = ship(docs.sparkSession).sparkContext.broadcast(index_parts(index))
     cols = ["doc_id", "nodes", *([candidates] if candidates else [])]
 
     def run(batches):
@@ -24,45 +55,53 @@ def _judged(docs: DataFrame, index: StepIndex, candidates: str | None) -> DataFr
         mains = {q: a for (q, b), a in engine.automata.items() if b == 0}
         for batch in batches:
             out = []
-            for k, doc in enumerate(batch.column(1).to_pylist()):
-                ready = [(x["pre"], x["fin"], x["level"], x["tag"], {a["key"]: a["value"] for a in x["attrs"] or ()}, x["text"]) for x in doc]
-                memo: dict = {}
-                depth = max((x[2] for x in ready), default=0)
-                wanted = batch.column(2)[k].as_py() if candidates else mains
-                out.append([q for q in wanted if (
-                    any(engine._fits(q, mains[q].steps, 0, j, 0, ready, memo) for j in range(len(ready))) if mains[q].steps else depth >= mains[q].least_depth)])
+            for k, doc in enumerate(decoded(batch.column(1))):
+                indexed = DocumentIndex(doc, engine)
+                out.append([q for q in (batch.column(2)[k].as_py() if candidates else mains) if indexed.holds(mains[q])])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.int64()))], ["doc_id", "matched"])
 
     return docs.select(*cols).mapInArrow(run, "doc_id long, matched array<long>").select("doc_id", F.explode("matched").alias("query_id"))
 
 
 def scan_all(nodes: DataFrame, index: StepIndex) -> DataFrame:
-    """Every document is tested against every query: the first brute force."""
+    """Every document is indexed by name and tested against every query: the first brute force."""
     return _judged(as_documents(nodes), index, None)
 
 
-def keywords_of(index: StepIndex) -> list[tuple[int, list[str]]]:
-    """query_id and all words on which its main path insists: element names, and @names of attribute tests in single filters."""
-    from pathsieve.match.screen import required_names
+def _words_of(test: tuple) -> set[str]:
+    """Words that a text must hold for a test to be true; the ends of a value that may lie inside a word are left out."""
+    kind, _, op, value, num, _, neg = test
+    if kind != "text" or neg or num is not None or op not in ("=", "contains", "starts"):
+        return set()
+    words = re.split(r"[ \t\n\x0b\f\r]+", value)
+    words = words if op == "=" else words[:-1] if op == "starts" else words[1:-1]
+    return {"'" + w for w in words if w}
 
+
+def keywords_of(index: StepIndex) -> list[tuple[int, list[str]]]:
+    """query_id and all that its main path insists on: element names, @names of attributes and 'words of text in single filters."""
     out = []
     for a in index.mains:
         words = set(required_names(index, a.query_id))
         for s in a.steps:
             if len(s.dnf) == 1:
                 words.update("@" + leaf[1] for leaf in s.dnf[0] if leaf[0] == "attr" and not leaf[6])
+                for leaf in s.dnf[0]:
+                    words |= _words_of(leaf)
         out.append((a.query_id, sorted(words)))
     return out
 
 
 def keyword_then_check(nodes: DataFrame, index: StepIndex) -> DataFrame:
-    """Queries inverted by keyword; a document tests those all of whose keywords it holds: the second brute force."""
-    words = nodes.select("doc_id", F.explode(F.concat(F.array("tag"), F.coalesce(F.transform(F.map_keys("attrs"), lambda k: F.concat(F.lit("@"), k)), F.array().cast("array<string>")))).alias("word")).distinct()
+    """Queries inverted by keyword (names, attribute names, words); a document tests those all of whose keywords it holds."""
+    spoken = F.transform(F.filter(F.split(F.coalesce("text", F.lit("")), r"\s+"), lambda w: w != ""), lambda w: F.concat(F.lit("'"), w))
+    marks = F.coalesce(F.transform(F.map_keys("attrs"), lambda k: F.concat(F.lit("@"), k)), F.array().cast("array<string>"))
+    words = nodes.select("doc_id", F.explode(F.concat(F.array("tag"), marks, spoken)).alias("word")).distinct()
     rows = keywords_of(index)
-    listed = index.spark.createDataFrame([(w, q, len(ws)) for q, ws in rows for w in ws] or [("", -1, 1)], "word string, query_id long, needed int")
-    hit = words.join(F.broadcast(listed), "word").groupBy("doc_id", "query_id", "needed").agg(F.count(F.lit(1)).alias("n")).where("n = needed").select("doc_id", "query_id")
+    listed = side(index.spark, [(w, q, len(ws)) for q, ws in rows for w in ws], "word string, query_id long, needed int")
+    hit = words.join(listed, "word").groupBy("doc_id", "query_id", "needed").agg(F.count(F.lit(1)).alias("n")).where("n = needed").select("doc_id", "query_id")
     if free := [q for q, ws in rows if not ws]:
-        hit = hit.unionByName(nodes.select("doc_id").distinct().select("doc_id", F.explode(F.array(*map(F.lit, free)).cast("array<bigint>")).alias("query_id")))
+        hit = hit.unionByName(with_every(nodes.select("doc_id").distinct(), free))
     per = hit.groupBy("doc_id").agg(F.collect_list("query_id").alias("candidates"))
     return _judged(as_documents(nodes).join(per, "doc_id"), index, "candidates")
 
@@ -73,7 +112,7 @@ def bag_of_words(words: DataFrame, profiles: list[tuple[int, list[str]]], mode:
     mode='all': the document holds every word of the profile; 'cosine': cosine of word counts is ``tau`` or more.
     """
     spark = words.sparkSession
-    prof = F.broadcast(spark.createDataFrame([(q, w, len(set(ws))) for q, ws in profiles for w in sorted(set(ws))], "query_id long, word string, size int"))
+    prof = side(spark, [(q, w, len(set(ws))) for q, ws in profiles for w in sorted(set(ws))], "query_id long, word string, size int")
     counts = words.groupBy("doc_id", "word").agg(F.count(F.lit(1)).alias("n"))
     if mode == "all":
         return counts.join(prof, "word").groupBy("doc_id", "query_id", "size").agg(F.count(F.lit(1)).alias("k")).where("k = size").select("doc_id", "query_id")

@@ -9,10 +9,11 @@ from __future__ import annotations
 import re
 from itertools import product
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SUB_SCHEMA = "sub_id long, user_id long, expr string"
+from pathsieve.sizes import side
+
 _TOKEN = re.compile(r"\s*(and\b|or\b|not\b|\(|\)|\d+)")
 
 
@@ -65,31 +66,34 @@ def clauses(expr: str) -> list[tuple[frozenset[int], frozenset[int]]]:
     return sorted({c for c in out if not c[0] & c[1]}, key=lambda c: (sorted(c[0]), sorted(c[1])))
 
 
-def singletons(queries) -> list[tuple[int, int, str]]:
-    """One subscription per query, under the query's id as user."""
-    return [(q, q, str(q)) for q, _ in queries]
-
+def evaluate(matches: DataFrame, docs: DataFrame, subs) -> DataFrame:
+    """(doc_id, sub_id, user_id): ``docs`` (doc_id) matter for subscriptions that hold without any match.
 
-def evaluate(matches: DataFrame, docs: DataFrame, subs: list[tuple[int, int, str]]) -> DataFrame:
-    """(doc_id, sub_id, user_id): ``docs`` (doc_id) matter for subscriptions that hold without any match."""
+    ``subs``: (sub_id, user_id, expr), as a list or a table (collected: subscriptions are metadata, and their clauses are
+    broadcast only within the bound). A clause is named by (sub_id, its number); what would exclude it is looked up only
+    in documents that hold all it needs.
+    """
     spark = matches.sparkSession
-    needed, forbidden, bare = [], [], []
-    for sub_id, user_id, expr in subs:
+    if isinstance(subs, DataFrame):
+        subs = [(r["sub_id"], r["user_id"], r["expr"]) for r in subs.select("sub_id", "user_id", "expr").collect()]
+    needed, banned, bare = [], [], []
+    for sub_id, _, expr in subs:
         for k, (need, ban) in enumerate(clauses(expr)):
-            clause = sub_id * 1000 + k
-            needed += [(q, clause, sub_id, user_id, len(need)) for q in need]
-            forbidden += [(q, clause) for q in ban]
+            needed += [(q, sub_id, k, len(need)) for q in need]
+            banned += [(sub_id, k, q) for q in ban]
             if not need:
-                bare.append((clause, sub_id, user_id))
-    need_df = F.broadcast(spark.createDataFrame(needed, "query_id long, clause long, sub_id long, user_id long, size int"))
-    ban_df = F.broadcast(spark.createDataFrame(forbidden, "query_id long, clause long"))
-    held = matches.join(need_df, "query_id").groupBy("doc_id", "clause", "sub_id", "user_id", "size").agg(F.count(F.lit(1)).alias("n")).where("n = size")
-    held = held.select("doc_id", "clause", "sub_id", "user_id")
+                bare.append((0, sub_id, k))
+    met = matches.select("doc_id", "query_id").join(side(spark, needed, "query_id long, sub_id long, k int, size int"), "query_id")
+    held = met.groupBy("doc_id", "sub_id", "k", "size").agg(F.count(F.lit(1)).alias("n")).where("n = size").select("doc_id", "sub_id", "k")
     if bare:
-        every = F.array(*(F.struct(F.lit(c).cast("long").alias("clause"), F.lit(s).cast("long").alias("sub_id"), F.lit(u).cast("long").alias("user_id")) for c, s, u in bare))
-        held = held.unionByName(docs.select("doc_id").distinct().select("doc_id", F.inline(every)))
-    broken = matches.join(ban_df, "query_id").select("doc_id", "clause").distinct()
-    return held.join(broken, ["doc_id", "clause"], "left_anti").select("doc_id", "sub_id", "user_id").distinct()
+        each = docs.select("doc_id").distinct().withColumn("every", F.lit(0))
+        held = held.unionByName(each.join(side(spark, bare, "every int, sub_id long, k int"), "every").drop("every"))
+    if banned:
+        asked = held.join(side(spark, banned, "sub_id long, k int, query_id long"), ["sub_id", "k"])
+        broken = asked.join(matches.select("doc_id", "query_id"), ["doc_id", "query_id"], "left_semi").select("doc_id", "sub_id", "k").distinct()
+        held = held.join(broken, ["doc_id", "sub_id", "k"], "left_anti")
+    users = side(spark, [(s, u) for s, u, _ in subs], "sub_id long, user_id long")
+    return held.select("doc_id", "sub_id").distinct().join(users, "sub_id").select("doc_id", "sub_id", "user_id")
 
 
 def unicast(accepted: DataFrame, docs: DataFrame) -> DataFrame:
@@ -101,7 +105,3 @@ def write_deliveries(deliveries: DataFrame, path: str, batch_id: int, buckets: i
     """Idempotent by (batch, bucket of user): a batch that is written again replaces itself."""
     rows = deliveries.withColumn("bucket", F.pmod(F.xxhash64("user_id"), F.lit(buckets)))
     rows.repartition("bucket").write.mode("overwrite").partitionBy("bucket").parquet(f"{path}/batch={batch_id}")
-
-
-def subscriptions(spark: SparkSession, subs) -> DataFrame:
-    return spark.createDataFrame(list(subs), SUB_SCHEMA)

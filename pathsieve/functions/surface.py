@@ -12,6 +12,7 @@ from pyspark.sql.types import IntegerType
 from pathsieve.index.build import StepIndex
 from pathsieve.match.events import Engine, as_documents, index_parts
 from pathsieve.paths.parse import parse, show
+from pathsieve.session import ship
 from pathsieve.shred.markup import repair
 
 
@@ -24,11 +25,16 @@ def path_match(body: str, path: str) -> Column:
 
 
 @F.pandas_udf(IntegerType())
-def element_count(body: pd.Series) -> pd.Series:
-    """Elements of a possibly ill-formed page."""
+def _element_count(body: pd.Series) -> pd.Series:
     return body.map(lambda x: len(repair(x)))
 
 
+def element_count(body: str) -> Column:
+    """Elements of a possibly ill-formed page."""
+    ship(SparkSession.getActiveSession())
+    return _element_count(body)
+
+
 def documents(nodes: DataFrame) -> DataFrame:
     """doc_id, nodes_json: what the table function takes."""
     return as_documents(nodes).select("doc_id", F.to_json("nodes").alias("nodes_json"))
@@ -41,6 +47,7 @@ def register(spark: SparkSession, name: str, index: StepIndex, screen: bool = Tr
     """Make a profile set known to ``sieve(doc_id, nodes_json, name)``."""
     from pyspark.sql.functions import udtf
 
+    ship(spark)
     _SETS[name] = index_parts(index)
     sent = spark.sparkContext.broadcast(dict(_SETS))
 

@@ -14,6 +14,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathsieve.paths.steps import Automaton, compile_query, prefix_regex
+from pathsieve.scratch import Scratch
+from pathsieve.sizes import side
 
 ENTRY_SCHEMA = "tag string, query_id long, seq int, min_gap int, gap_open boolean, prefix_regex string, is_final boolean"
 
@@ -110,23 +112,45 @@ def remove(index: StepIndex, query_ids) -> StepIndex:
     return out
 
 
-def choose_pivots_batched(spark: SparkSession, steps: DataFrame, batch: int = 1000) -> DataFrame:
-    """query_id, seq: pivots when list lengths are frozen for ``batch`` queries; ``steps`` has query_id, seq and tag.
+def split(index: StepIndex, most: int) -> list[StepIndex]:
+    """The index in parts of at most ``most`` queries, by id; starts stay as they were chosen over the whole."""
+    ids = sorted(index.paths)
+    if len(ids) <= most:
+        return [index]
+    part_of = {q: i // most for i, q in enumerate(ids)}
+    parts = [replace(index, automata={}, starts={}, lengths={}, paths={}) for _ in range(-(-len(ids) // most))]
+    for key, a in index.automata.items():
+        parts[part_of[key[0]]].automata[key] = a
+    for q in ids:
+        part, at = parts[part_of[q]], index.starts[q]
+        part.paths[q], part.starts[q] = index.paths[q], at
+        if at:
+            tag = index.automata[q, 0].steps[at - 1].tag
+            part.lengths[tag] = part.lengths.get(tag, 0) + 1
+    return parts
+
 
-    One aggregation a batch; the lengths that carry over are one row per name, broadcast with that bound.
+def choose_pivots_batched(spark: SparkSession, steps: DataFrame, batches: int = 10) -> DataFrame:
+    """query_id, seq, tag: pivots when list lengths are frozen for a batch of queries; ``steps`` has query_id, seq and tag.
+
+    Batches are ranges of ids. One aggregation a batch, whose choices are a table in the shared folder; what reaches the
+    driver and is carried to the next batch is one count per name, never a row per query.
     """
-    ids = [r[0] for r in steps.select("query_id").distinct().orderBy("query_id").collect()]
+    scratch = Scratch(spark, "pivots")
+    span = steps.agg(F.min("query_id").alias("lo"), F.max("query_id").alias("hi")).first()
+    width = max(1, -(-(span.hi - span.lo + 1) // batches)) if span.lo is not None else 1
+    placed = steps.where("tag <> '*'").withColumn("batch", F.floor((F.col("query_id") - F.lit(span.lo or 0)) / width))
     lengths: dict[str, int] = {}
-    out = []
-    for lo in range(0, len(ids), batch):
-        part = steps.where((F.col("query_id") >= ids[lo]) & (F.col("query_id") <= ids[min(lo + batch, len(ids)) - 1]))
-        known = spark.createDataFrame(list(lengths.items()) or [("", 0)], "tag string, n int")
-        chosen = part.where("tag <> '*'").join(F.broadcast(known), "tag", "left").groupBy("query_id").agg(
-            F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "seq", "tag")).alias("p")).select("query_id", "p.seq", "p.tag")
-        for r in chosen.collect():
-            lengths[r["tag"]] = lengths.get(r["tag"], 0) + 1
-            out.append((r["query_id"], r["seq"]))
-    return spark.createDataFrame(out, "query_id long, seq int")
+    out = spark.createDataFrame([], "query_id long, seq int, tag string")
+    for k in range(batches):
+        known = side(spark, list(lengths.items()), "tag string, n long")
+        ranked = placed.where(F.col("batch") == k).join(known, "tag", "left")
+        chosen = ranked.groupBy("query_id").agg(F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "seq", "tag")).alias("p"))
+        chosen = scratch.keep(chosen.select("query_id", "p.seq", "p.tag"))
+        for r in chosen.groupBy("tag").agg(F.count(F.lit(1)).alias("n")).collect():
+            lengths[r["tag"]] = lengths.get(r["tag"], 0) + r["n"]
+        out = out.unionByName(chosen)
+    return out
 
 
 def save(index: StepIndex, path: str) -> None:

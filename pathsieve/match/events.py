@@ -9,7 +9,7 @@ Arrow batch, holds one document at a time and shuffles nothing.
 
 from __future__ import annotations
 
-import re
+import gc
 import time
 from collections import defaultdict
 from collections.abc import Iterator
@@ -18,14 +18,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pathsieve.index.build import StepIndex
+from pathsieve.index.build import StepIndex, split
 from pathsieve.match.screen import choose_keys
-from pathsieve.paths.steps import Step, prefix_regex
+from pathsieve.paths.steps import Step
+from pathsieve.session import ship
 
 COUNTERS = ("touched", "entered", "screened_in", "step_checks", "promotions", "prefix_checks", "prefix_failures")
 #: Prefix verdicts a worker remembers; a full memory is emptied.
 REMEMBERED = 2_000_000
-OUT = "doc_id long, matched array<long>, micros long, " + ", ".join(f"{c} long" for c in COUNTERS)
+#: Queries of one broadcast index; larger sets are matched shard by shard.
+SHARD_QUERIES = 250_000
+_COUNTS = ", ".join(f"{c} long" for c in COUNTERS)
+OUT = f"doc_id long, matched array<long>, micros long, {_COUNTS}"
+COMPARED = f"doc_id long, variant string, matched long, micros long, {_COUNTS}"
+#: An entry's place for the prefix: none to check, or one with filters that has to be laid over the open elements.
+NO_PREFIX, WALKED = -1, -2
 
 
 def as_documents(nodes: DataFrame) -> DataFrame:
@@ -35,6 +42,16 @@ def as_documents(nodes: DataFrame) -> DataFrame:
         F.struct("pre", "fin", "level", "tag", F.map_entries("attrs").alias("attrs"), "text"))).alias("nodes"))
 
 
+def decoded(nodes: pa.ListArray) -> Iterator[list[tuple]]:
+    """The documents of an Arrow column as lists of (pre, fin, level, tag, attrs, text); fields are read column by column."""
+    each, at = nodes.values, nodes.offsets.to_pylist()
+    cols = {f.name: each.field(i).to_pylist() for i, f in enumerate(each.type)}
+    attrs = [{a["key"]: a["value"] for a in x} if x else {} for x in cols["attrs"]]
+    rows = list(zip(cols["pre"], cols["fin"], cols["level"], cols["tag"], attrs, cols["text"]))
+    for lo, hi in zip(at, at[1:]):
+        yield rows[lo:hi]
+
+
 def _number(x: str | None) -> float | None:
     try:
         return float(x)
@@ -56,17 +73,35 @@ def _test(kind, name, op, value, num, node) -> bool:
     return {"=": a == b, "!=": a != b, "<": a < b, "<=": a <= b, ">": a > b, ">=": a >= b}[op]
 
 
+def lies_on(shape: tuple, names: list[str]) -> bool:
+    """Whether steps (tag, least gap, is open) can be laid over the open names, the last step on the innermost."""
+    ends = {len(names)} if shape[-1][0] in ("*", names[-1]) else set()
+    for k in range(len(shape) - 1, 0, -1):
+        _, gap, is_open = shape[k]
+        above = shape[k - 1][0]
+        ends = {d for e in ends for d in (range(e - gap, 0, -1) if is_open else (e - gap,)) if d >= 1 and above in ("*", names[d - 1])}
+    _, gap, is_open = shape[0]
+    return any(e >= gap if is_open else e == gap for e in ends)
+
+
 class Engine:
-    """The compiled index of one Python worker."""
+    """The compiled index of one Python worker.
+
+    An entry is (query, steps, state, level it needs or -1, least level, prefix, marks). Queries with the same steps up
+    to the pivot share one prefix, which is tested once per way of open names.
+    """
 
     def __init__(self, index_parts: dict, screen: bool, nested: str):
         self.automata, self.starts = index_parts["automata"], index_parts["starts"]
         self.nested, self.screen = nested, screen
         self.live: dict[str, list[tuple]] = defaultdict(list)
-        #: Prefixes without filters depend on the open names alone: (query, open names) -> does the prefix fit.
-        self.patterns: dict[int, re.Pattern] = {}
-        self.fits: dict[tuple[int, str], bool] = {}
+        self.shapes: list[tuple] = []
+        self.fits: dict[str, dict[int, bool]] = {}
+        self.remembered = 0
         self.shallow, self.start_entry = [], {}
+        #: Queries whose start is bound to a level; all others enter wherever they are touched.
+        self.bound: set[int] = set()
+        known: dict[tuple, int] = {}
         for (query, branch), a in sorted(self.automata.items()):
             if branch:
                 continue
@@ -75,24 +110,34 @@ class Engine:
                 continue
             at = self.starts[query] - 1
             s = a.steps[at]
-            # (query, steps, state, needed level or -1, least level, prefix length, level floor is relative)
-            entry = (query, a.steps, at, s.min_gap if at == 0 and not s.gap_open else -1, s.min_gap if at == 0 else 0, at, ())
-            if at and not any(p.dnf for p in a.steps[:at]):
-                self.patterns[query] = re.compile(prefix_regex(a.steps, at + 1))
+            prefix = NO_PREFIX
+            if at:
+                shape = tuple((x.tag, x.min_gap, x.gap_open) for x in a.steps[: at + 1])
+                prefix = WALKED if any(x.dnf for x in a.steps[:at]) else known.setdefault(shape, len(known))
+                if prefix == len(self.shapes):
+                    self.shapes.append(shape)
+            exact, least = s.min_gap if at == 0 and not s.gap_open else -1, s.min_gap if at == 0 else 0
+            if exact >= 0 or least > 1:
+                self.bound.add(query)
+            entry = (query, a.steps, at, exact, least, prefix, ())
             self.live[s.tag].append(entry)
             self.start_entry[query] = (s.tag, entry)
-        self.keys: dict[str, list[tuple]] = defaultdict(list)
+        self.free = {t: sum(e[0] not in self.bound for e in entries) for t, entries in self.live.items()}
+        grouped: dict[str, dict[frozenset, list[int]]] = defaultdict(dict)
         self.unkeyed = []
         for query, key, names in index_parts["keys"]:
             if key is None:
                 self.unkeyed.append(query)
             else:
-                self.keys[key].append((query, frozenset(names)))
+                grouped[key].setdefault(frozenset(names), []).append(query)
+        self.keys = {key: list(groups.items()) for key, groups in grouped.items()}
 
     def screened(self, tags: set[str]) -> set[int]:
         alive = set(self.unkeyed)
         for t in tags:
-            alive.update(q for q, names in self.keys.get(t, ()) if names <= tags)
+            for names, queries in self.keys.get(t, ()):
+                if names <= tags:
+                    alive.update(queries)
         return alive
 
     # -- filters ---------------------------------------------------------------------------------------------
@@ -175,16 +220,14 @@ class Engine:
 
     def run(self, doc: list) -> tuple[set[int], dict[str, int]]:
         """``doc``: nodes (pre, fin, level, tag, attrs dict, text) in order."""
-        n = dict.fromkeys(COUNTERS, 0)
         matched: set[int] = set()
         pending: list[tuple[int, tuple]] = []
-        touched: set[int] = set()
-        entered: set[int] = set()
-        live = self.live
-        alive = None
+        leveled: set[int] = set()
+        checks = promotions = prefix_checks = prefix_failures = 0
+        live, alive = self.live, ()
+        tags = {x[3] for x in doc}
         if self.screen:
-            alive = self.screened({x[3] for x in doc})
-            n["screened_in"] = len(alive)
+            alive = self.screened(tags)
             live = defaultdict(list)
             for q in alive:
                 if q in self.start_entry:
@@ -193,100 +236,158 @@ class Engine:
         grown: dict[str, dict] = defaultdict(dict)
         stack: list[int] = []
         names: list[str] = []
-        undo: list[list] = []
-        star = "*"
+        undo: list[dict] = []
         for i, node in enumerate(doc):
             while stack and doc[stack[-1]][1] <= node[0]:
                 stack.pop()
                 for tag, key in undo.pop():
                     del grown[tag][key]
             stack.append(i)
-            names = names[: len(stack) - 1]
-            names.append(node[3])
-            path = "/" + "/".join(names)
-            mine: list = []
-            level = node[2]
-            looked = [*live.get(node[3], ()), *live.get(star, ()), *grown.get(node[3], {}).values(), *grown.get(star, {}).values()]
-            n["step_checks"] += len(looked)
-            for query, steps, k, exact, least, prefix, marks in looked:
-                touched.add(query)
-                if level != exact if exact >= 0 else level < least:
-                    continue
-                entered.add(query)
-                s = steps[k]
-                ok = True if not s.dnf else self.judge(query, s, i, doc, {})
-                if ok is False:
+            del names[len(stack) - 1 :]
+            tag = node[3]
+            names.append(tag)
+            level, verdicts = node[2], None
+            mine: dict = {}
+            for entries in (live.get(tag), live.get("*"), grown[tag].values() if tag in grown else None, grown["*"].values() if "*" in grown else None):
+                if not entries:
                     continue
-                ways = [marks]
-                if prefix:
-                    n["prefix_checks"] += 1
-                    if query in self.patterns:
-                        fits = self.fits.get((query, path))
-                        if fits is None:
-                            if len(self.fits) >= REMEMBERED:
-                                self.fits.clear()
-                            fits = self.fits[query, path] = bool(self.patterns[query].match(path))
-                        ways = [marks] if fits else []
-                    else:
-                        ways = self.prefix_marks(query, steps, k, stack, doc)
-                    if not ways:
-                        n["prefix_failures"] += 1
+                checks += len(entries)
+                for query, steps, k, exact, least, prefix, marks in entries:
+                    if exact >= 0:
+                        if level != exact:
+                            continue
+                        leveled.add(query)
+                    elif least > 1:
+                        if level < least:
+                            continue
+                        leveled.add(query)
+                    s = steps[k]
+                    ok = True if not s.dnf else self.judge(query, s, i, doc, {})
+                    if ok is False:
                         continue
-                if ok is None:
-                    ways = [(*w, (query, k, i)) for w in ways]
-                for w in ways:
-                    if k + 1 == len(steps):
-                        if w:
-                            pending.append((query, w))
+                    ways = (marks,)
+                    if prefix != NO_PREFIX:
+                        prefix_checks += 1
+                        if prefix != WALKED:
+                            if verdicts is None:
+                                verdicts = self._verdicts(names)
+                            fits = verdicts.get(prefix)
+                            if fits is None:
+                                fits = verdicts[prefix] = lies_on(self.shapes[prefix], names)
+                                self.remembered += 1
+                            if not fits:
+                                prefix_failures += 1
+                                continue
                         else:
-                            matched.add(query)
-                    else:
-                        nxt = steps[k + 1]
-                        key = (query, k + 1, level, i if nxt.gap_open else level, w)
-                        entry = (query, steps, k + 1, -1 if nxt.gap_open else level + nxt.min_gap, level + nxt.min_gap, 0, w)
-                        if key not in grown[nxt.tag]:
-                            n["promotions"] += 1
-                            mine.append((nxt.tag, key, entry))
-            back = []
-            for tag, key, entry in mine:  # what an element promotes is seen inside it only
-                if key not in grown[tag]:
-                    grown[tag][key] = entry
-                    back.append((tag, key))
-            undo.append(back)
+                            ways = self.prefix_marks(query, steps, k, stack, doc)
+                            if not ways:
+                                prefix_failures += 1
+                                continue
+                    if ok is None:
+                        ways = [(*w, (query, k, i)) for w in ways]
+                    for w in ways:
+                        if k + 1 == len(steps):
+                            if w:
+                                pending.append((query, w))
+                            else:
+                                matched.add(query)
+                        else:
+                            nxt = steps[k + 1]
+                            key = (query, k + 1, i, w)
+                            mine[nxt.tag, key] = (query, steps, k + 1, -1 if nxt.gap_open else level + nxt.min_gap, level + nxt.min_gap, NO_PREFIX, w)
+            for (name, key), entry in mine.items():  # what an element promotes is seen inside it only
+                grown[name][key] = entry
+            promotions += len(mine)
+            undo.append(mine)
         memo: dict = {}
         for query, marks in pending:
             if query not in matched and all(self.settled(q, self.automata[q, 0].steps[k], i, doc, memo) for q, k, i in marks):
                 matched.add(query)
         depth = max((x[2] for x in doc), default=0)
         matched.update(q for q, least in self.shallow if depth >= least)
-        n["touched"], n["entered"] = len(touched), len(entered)
-        return matched, n
+        seen = [t for t in (*tags, "*") if t in live] if doc else []
+        touched = sum(len(live[t]) for t in seen)
+        free = sum(e[0] not in self.bound for t in seen for e in live[t]) if self.screen else sum(self.free[t] for t in seen)
+        counts = (touched, free + len(leveled & self.bound), len(alive), checks, promotions, prefix_checks, prefix_failures)
+        return matched, dict(zip(COUNTERS, counts))
+
+    def _verdicts(self, names: list[str]) -> dict[int, bool]:
+        """What is known of the prefixes under these open names."""
+        if self.remembered >= REMEMBERED:
+            self.fits.clear()
+            self.remembered = 0
+        return self.fits.setdefault("/".join(names), {})
 
 
 def index_parts(index: StepIndex) -> dict:
     return {"automata": dict(index.automata), "starts": dict(index.starts), "keys": choose_keys(index)}
 
 
-def filter_docs(nodes: DataFrame, index: StepIndex, screen: bool = False, nested: str = "contextual") -> DataFrame:
+def _mapped(docs: DataFrame, out: str, names: list[str], rows_of) -> DataFrame:
+    """A map over documents: ``rows_of`` gives output rows behind the id, a list per document."""
+    ship(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        judge = rows_of()
+        gc.freeze()  # the index stays as it is: the collector need not walk it for every document
+        for batch in batches:
+            made = [(doc_id, *row) for doc_id, doc in zip(batch.column(0).to_pylist(), decoded(batch.column(1))) for row in judge(doc)]
+            kinds = [pa.list_(pa.int64()) if "array" in t else pa.string() if "string" in t else pa.int64() for t in out.split(", ")]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in made], kind) for i, kind in enumerate(kinds)], names)
+
+    return docs.select("doc_id", "nodes").mapInArrow(run, out)
+
+
+def _timed(engine: Engine, doc: list) -> tuple[set[int], int, dict[str, int]]:
+    began = time.perf_counter()
+    matched, n = engine.run(doc)
+    return matched, int((time.perf_counter() - began) * 1e6), n
+
+
+def filter_docs(nodes: DataFrame, index: StepIndex, screen: bool = False, nested: str = "contextual", shard: int = SHARD_QUERIES) -> DataFrame:
     """Per document: doc_id, matched (sorted query ids), micros (time spent in matching) and the counters.
 
-    ``nodes`` may be nodes or the result of ``as_documents``.
+    ``nodes`` may be nodes or the result of ``as_documents``. An index of more than ``shard`` queries is broadcast in shards
+    that are matched one after another, so that a worker holds one of them: there is a row per document and shard then.
     """
     docs = nodes if "nodes" in nodes.columns else as_documents(nodes)
-    sent = docs.sparkSession.sparkContext.broadcast(index_parts(index))
+    context, out = docs.sparkSession.sparkContext, None
+    for part in split(index, shard):
+        sent = context.broadcast(index_parts(part))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        engine = Engine(sent.value, screen, nested)
-        for batch in batches:
-            rows = []
-            for doc in batch.column(1).to_pylist():
-                ready = [(x["pre"], x["fin"], x["level"], x["tag"], {a["key"]: a["value"] for a in x["attrs"] or ()}, x["text"]) for x in doc]
-                began = time.perf_counter()
-                matched, n = engine.run(ready)
-                rows.append((sorted(matched), int((time.perf_counter() - began) * 1e6), *n.values()))
-            cols = list(zip(*rows)) or [[]] * (2 + len(COUNTERS))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(list(cols[0]), pa.list_(pa.int64())), *(pa.array(list(c), pa.int64()) for c in cols[1:])],
-                ["doc_id", "matched", "micros", *COUNTERS])
-
-    return docs.select("doc_id", "nodes").mapInArrow(run, OUT)
+        def rows_of(sent=sent):
+            engine = Engine(sent.value, screen, nested)
+
+            def judge(doc):
+                matched, micros, n = _timed(engine, doc)
+                return [(sorted(matched), micros, *n.values())]
+
+            return judge
+
+        got = _mapped(docs, OUT, ["doc_id", "matched", "micros", *COUNTERS], rows_of)
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+def compare(docs: DataFrame, variants: dict[str, tuple[StepIndex, bool]], nested: str = "contextual") -> DataFrame:
+    """Per document and variant (index, screened): number of matches, micros and the counters; documents are decoded once."""
+    docs = docs if "nodes" in docs.columns else as_documents(docs)
+    shared: dict[int, dict] = {}
+    for index, _ in variants.values():
+        shared.setdefault(id(index), index_parts(index))
+    sent = docs.sparkSession.sparkContext.broadcast((shared, {name: (id(index), screened) for name, (index, screened) in variants.items()}))
+
+    def rows_of():
+        parts, wanted = sent.value
+        engines = {name: Engine(parts[k], screened, nested) for name, (k, screened) in wanted.items()}
+
+        def judge(doc):
+            out = []
+            for name, engine in engines.items():
+                matched, micros, n = _timed(engine, doc)
+                out.append((name, len(matched), micros, *n.values()))
+            return out
+
+        return judge
+
+    return _mapped(docs, COMPARED, ["doc_id", "variant", "matched", "micros", *COUNTERS], rows_of)

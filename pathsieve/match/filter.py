@@ -6,7 +6,10 @@ engine='paths'   structure-only queries are judged once per distinct label path,
 engine='events'  one document at a time through the automata, no shuffle beside gathering a document (``match.events``)
 engine='auto'    'paths' if no query has a filter, else 'sets'
 
-start='first' or 'balanced' comes with the index; ``screen`` is True, False or 'auto'.
+start='first' or 'balanced' comes with the index; ``screen`` is True, False or 'auto'. A screened document is judged
+in two passes by the engines 'sets' and 'events'. The engine 'paths' never looks at a document twice, as its queries
+meet label paths only: there the screen is the same test on one path's names. ``text='deep'`` lets text filters see all
+text beneath an element instead of its own.
 """
 
 from __future__ import annotations
@@ -19,20 +22,24 @@ from pathsieve.match import events
 from pathsieve.match.screen import survivor_share, survivors
 from pathsieve.match.sets import SetMatcher
 from pathsieve.scratch import Scratch
+from pathsieve.shred.markup import deep_text
+from pathsieve.sizes import BROADCAST_BYTES, side
 
 #: 'auto' screens where at most this share of the queries survives.
 WORTH_SCREENING = 0.5
-#: Matched (label path, query) pairs are broadcast up to this number, counted first; more are joined by shuffle.
-BROADCAST_PAIRS = 2_000_000
 
 
 def filter_docs(
     nodes: DataFrame, index: StepIndex, screen: bool | str = False, engine: str = "auto", nested: str = "contextual", prefix: str = "pattern",
-    stop_on_match: bool = False, share_queries: bool = False,
+    stop_on_match: bool = False, share_queries: bool = False, text: str = "own",
 ) -> DataFrame:
     """(doc_id, query_id) of every match, each once."""
+    if text not in ("own", "deep"):
+        raise ValueError(text)
     if share_queries:
-        return _shared(nodes, index, screen=screen, engine=engine, nested=nested, prefix=prefix, stop_on_match=stop_on_match)
+        return _shared(nodes, index, screen=screen, engine=engine, nested=nested, prefix=prefix, stop_on_match=stop_on_match, text=text)
+    if text == "deep":
+        nodes = deep_text(nodes)
     structural = not any(s.filtered for a in index.automata.values() for s in a.steps)
     if engine == "auto":
         engine = "paths" if structural else "sets"
@@ -43,7 +50,7 @@ def filter_docs(
     if engine == "events":
         return events.filter_docs(nodes, index, bool(screen), nested=nested).select("doc_id", F.explode("matched").alias("query_id"))
     if engine == "paths":
-        return by_label_paths(nodes, index, bool(screen))
+        return by_label_paths(nodes, index, bool(screen)).select("doc_id", F.explode("queries").alias("query_id"))
     restrict = survivors(nodes, index) if screen else None
     return SetMatcher(nodes, index, nested, prefix, stop_on_match).matches(restrict)
 
@@ -59,7 +66,7 @@ def path_chains(paths: DataFrame) -> DataFrame:
 
 
 def by_label_paths(nodes: DataFrame, index: StepIndex, screen: bool = False) -> DataFrame:
-    """Structure-only matching: the index meets each distinct label path once, as a chain of nodes.
+    """doc_id, queries (its matches, sorted): structure-only matching, where the index meets each distinct label path once.
 
     ``screen`` drops (path, query) pairs whose names the path lacks, which is the screen applied to one path. What is
     shuffled of the corpus is a document's set of matched paths; queries are looked up and made distinct after that,
@@ -70,13 +77,13 @@ def by_label_paths(nodes: DataFrame, index: StepIndex, screen: bool = False) ->
     paths = scratch.keep(paths)
     chains = scratch.keep(path_chains(paths))
     hits = SetMatcher(chains, index).matches(survivors(chains, index) if screen else None)
-    lists = scratch.keep(hits.groupBy(F.col("doc_id").alias("path_id")).agg(F.sort_array(F.collect_set("query_id")).alias("queries")))
-    size = lists.agg(F.coalesce(F.sum(F.size("queries")), F.lit(0))).first()[0]
-    side = F.broadcast if size <= BROADCAST_PAIRS else (lambda df: df.hint("merge"))
-    names = side(paths.join(lists.select("path_id"), "path_id", "left_semi"))
-    held = nodes.select("doc_id", "label_path").join(names, "label_path").groupBy("doc_id").agg(F.collect_set("path_id").alias("ids"))
-    met = held.select("doc_id", F.explode("ids").alias("path_id")).join(side(lists), "path_id")
-    return met.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("queries"))).alias("queries")).select("doc_id", F.explode("queries").alias("query_id"))
+    lists = hits.groupBy(F.col("doc_id").alias("path_id")).agg(F.sort_array(F.collect_set("query_id")).alias("queries"))
+    lists = scratch.keep(lists.join(paths, "path_id"))
+    size = lists.agg(F.coalesce(F.sum(8 * F.size("queries") + F.octet_length("label_path") + 64), F.lit(0))).first()[0]
+    near = F.broadcast if size <= BROADCAST_BYTES else (lambda df: df.hint("merge"))
+    held = nodes.select("doc_id", "label_path").join(near(lists.select("label_path", "path_id")), "label_path").groupBy("doc_id").agg(F.collect_set("path_id").alias("ids"))
+    met = held.select("doc_id", F.explode("ids").alias("path_id")).join(near(lists.drop("label_path")), "path_id")
+    return met.groupBy("doc_id").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("queries")))).alias("queries"))
 
 
 def _shared(nodes: DataFrame, index: StepIndex, **how) -> DataFrame:
@@ -86,6 +93,5 @@ def _shared(nodes: DataFrame, index: StepIndex, **how) -> DataFrame:
     first: dict[str, int] = {}
     same = [(first.setdefault(p, q), q) for q, p in sorted(index.paths.items())]
     one = ix.remove(index, [q for rep, q in same if rep != q])
-    names = index.spark.createDataFrame(same, "rep long, query_id long")
     got = filter_docs(nodes, one, **how).withColumnRenamed("query_id", "rep")
-    return got.join(F.broadcast(names), "rep").select("doc_id", "query_id")
+    return got.join(side(index.spark, same, "rep long, query_id long"), "rep").select("doc_id", "query_id")

@@ -11,8 +11,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathsieve.index.build import StepIndex
+from pathsieve.sizes import chunks, with_every
 
-BROADCAST_QUERIES = 2_000_000
+KEY_ROW = "query_id long, key string, required array<string>"
 
 
 def required_names(index: StepIndex, query_id: int) -> list[str]:
@@ -53,7 +54,7 @@ def choose_keys(index: StepIndex, policy: str = "balanced", frequency: dict[str,
 
 
 def keys_table(spark: SparkSession, keys) -> DataFrame:
-    return spark.createDataFrame([(q, k, r) for q, k, r in keys], "query_id long, key string, required array<string>")
+    return spark.createDataFrame([(q, k, r) for q, k, r in keys], KEY_ROW)
 
 
 def occurrences(nodes: DataFrame) -> DataFrame:
@@ -64,21 +65,20 @@ def occurrences(nodes: DataFrame) -> DataFrame:
 def survivors(nodes: DataFrame, index: StepIndex, policy: str = "balanced", frequency: dict[str, int] | None = None) -> DataFrame:
     """(doc_id, query_id) that may match."""
     chosen = choose_keys(index, policy, frequency)
-    keys = keys_table(index.spark, chosen)
-    if len(chosen) <= BROADCAST_QUERIES:
-        keys = F.broadcast(keys)
     occ = occurrences(nodes)
-    listed = occ.select("doc_id", "tags", F.explode("tags").alias("key")).join(keys, "key").where(F.size(F.array_except("required", "tags")) == 0)
-    out = listed.select("doc_id", "query_id")
-    if free := [(q,) for q, k, _ in chosen if k is None]:
-        every = F.array(*(F.lit(q) for (q,) in free)).cast("array<bigint>")
-        out = out.unionByName(occ.select("doc_id", F.explode(every).alias("query_id")))
+    present = occ.select("doc_id", "tags", F.explode("tags").alias("key"))
+    out = None
+    for part in chunks([r for r in chosen if r[1] is not None]):  # names are few, so documents aren't shuffled by them
+        listed = present.join(F.broadcast(keys_table(index.spark, part)), "key").where(F.size(F.array_except("required", "tags")) == 0)
+        out = listed.select("doc_id", "query_id") if out is None else out.unionByName(listed.select("doc_id", "query_id"))
+    if free := [q for q, k, _ in chosen if k is None]:
+        out = out.unionByName(with_every(occ.select("doc_id"), free))
     return out
 
 
 def survivor_share(nodes: DataFrame, index: StepIndex, documents: int = 200) -> float:
     """Share of queries that survive on a sample of documents; what ``screen='auto'`` decides by."""
     ids = nodes.select("doc_id").distinct().orderBy(F.xxhash64("doc_id")).limit(documents)
-    sample = nodes.join(F.broadcast(ids), "doc_id", "left_semi")
+    sample = nodes.join(F.broadcast(ids), "doc_id", "left_semi")  # at most ``documents`` ids
     n = ids.count() * len(index.paths)
     return survivors(sample, index).count() / n if n else 1.0

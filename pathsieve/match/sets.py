@@ -18,11 +18,9 @@ from pyspark.sql import functions as F
 from pathsieve.index.build import StepIndex
 from pathsieve.paths.steps import LEAF, Automaton
 from pathsieve.scratch import Scratch
+from pathsieve.sizes import chunks, side
 
 NODE = ["doc_id", "pre", "fin", "level", "tag", "attrs", "text", "label_path"]
-#: A step table of at most this many rows is broadcast; beyond, it is shuffled on the name.
-BROADCAST_STEPS = 2_000_000
-
 _VALUE = "(CASE l.kind WHEN 'attr' THEN attrs[l.name] ELSE text END)"
 _COMPARED = " ".join(
     f"WHEN l.op = '{op}' THEN CASE WHEN l.num IS NOT NULL THEN try_cast({_VALUE} AS double) {sql} l.num ELSE {_VALUE} {sql} l.value END"
@@ -57,9 +55,8 @@ class SetMatcher:
         self.satisfied: DataFrame | None = None
 
     def steps(self, rows: list[tuple]) -> DataFrame:
-        """A step table for a join; broadcast while its checked size allows."""
-        df = self.spark.createDataFrame(rows, STEP_ROW)
-        return F.broadcast(df) if len(rows) <= BROADCAST_STEPS else df
+        """A step table for a join on query and state: broadcast within the bound on bytes, else merged."""
+        return side(self.spark, rows, STEP_ROW)
 
     @staticmethod
     def row(a: Automaton, s, regex: str | None = None) -> tuple:
@@ -82,9 +79,16 @@ class SetMatcher:
         return plain.unionByName(asked).where(FILTERS).drop("sat")
 
     def enter(self, rows: list[tuple], restrict: DataFrame | None = None) -> DataFrame:
-        """Instances at the steps given, for main automata and absolute branches: name, filters, prefix."""
-        steps = self.steps(rows).withColumnRenamed("tag", "key")
-        met = self.keyed(any(r[3] == "*" for r in rows)).join(steps, "key")
+        """Instances at the steps given, for main automata and absolute branches: name, filters, prefix.
+
+        The join is on an element's name, of which there are few and some are in every document, so nodes are never
+        shuffled by it: steps beyond the bound are broadcast chunk by chunk and the node table is read once for each.
+        """
+        nodes, met = self.keyed(any(r[3] == "*" for r in rows)), None
+        for part in chunks(rows):
+            steps = F.broadcast(self.spark.createDataFrame(part, STEP_ROW)).withColumnRenamed("tag", "key")
+            found = nodes.join(steps, "key")
+            met = found if met is None else met.unionByName(found)
         if restrict is not None:
             met = met.join(restrict.select("doc_id", "query_id"), ["doc_id", "query_id"], "left_semi")
         at_start = F.when(F.col("seq") == 1, _first_level()).when(F.col("prefix_regex").isNotNull(), F.expr("label_path RLIKE prefix_regex"))
@@ -139,12 +143,14 @@ class SetMatcher:
             if fixed := [a for a in branches if a.depth == depth and a.absolute and a.steps]:
                 live = self.instances(self.enter([self.row(a, a.steps[0]) for a in fixed]))
                 whole = self.run(fixed, live).select("doc_id", "query_id", "branch")
-                owners = self.spark.createDataFrame([(a.query_id, a.branch, self._owner(a).tag) for a in fixed], "query_id long, branch int, key string")
+                owners = side(self.spark, [(a.query_id, a.branch, self._owner(a).tag) for a in fixed], "query_id long, branch int, key string")
                 places = self.keyed(any(self._owner(a).tag == "*" for a in fixed)).select("doc_id", "pre", "key")
-                found.append(whole.join(F.broadcast(owners), ["query_id", "branch"]).join(places, ["doc_id", "key"]).select("doc_id", "pre", "query_id", "branch"))
+                found.append(whole.join(owners, ["query_id", "branch"]).join(places, ["doc_id", "key"]).select("doc_id", "pre", "query_id", "branch"))
             if loose := [a for a in branches if a.depth == depth and not a.absolute]:
-                owners = self.spark.createDataFrame([(a.query_id, a.branch, self._owner(a).tag) for a in loose], "query_id long, branch int, key string")
-                start = self.keyed(any(self._owner(a).tag == "*" for a in loose)).join(F.broadcast(owners), "key")
+                places, start = self.keyed(any(self._owner(a).tag == "*" for a in loose)), None
+                for part in chunks([(a.query_id, a.branch, self._owner(a).tag) for a in loose]):
+                    some = places.join(F.broadcast(self.spark.createDataFrame(part, "query_id long, branch int, key string")), "key")
+                    start = some if start is None else start.unionByName(some)
                 start = start.select("doc_id", "query_id", "branch", "pre", "fin", "level", F.col("pre").alias("context"), F.lit(1).alias("seq"))
                 live = self.instances(self.move(start, [self.row(a, a.steps[0]) for a in loose], extra=["context"]), ["context"])
                 found.append(self.run(loose, live, ["context"]).select("doc_id", F.col("context").alias("pre"), "query_id", "branch"))
@@ -213,7 +219,11 @@ def _first_level() -> F.Column:
 
 
 def deep_enough(spark, nodes: DataFrame, shallow: list[tuple[int, int]]) -> DataFrame:
-    """Paths of wildcards only: documents that are deep enough."""
-    queries = spark.createDataFrame(shallow, "query_id long, least int")
+    """Paths of wildcards only: documents that are deep enough. A document meets each depth up to its own, by equality."""
+    by_depth: dict[int, list[int]] = {}
+    for query_id, least in shallow:
+        by_depth.setdefault(least, []).append(query_id)
     depths = nodes.groupBy("doc_id").agg(F.max("level").alias("depth"))
-    return depths.join(F.broadcast(queries), F.col("depth") >= F.col("least")).select("doc_id", "query_id")
+    reached = depths.select("doc_id", F.explode(F.sequence(F.lit(1), "depth")).alias("least"))
+    met = reached.join(side(spark, sorted(by_depth.items()), "least int, ids array<long>"), "least")
+    return met.select("doc_id", F.explode("ids").alias("query_id"))

@@ -8,8 +8,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from pathsieve.index.build import StepIndex
+from pathsieve.sizes import side
 
 Z90 = 1.645
 
@@ -21,14 +23,24 @@ def filter_time(plan: DataFrame) -> float:
     return time.perf_counter() - began
 
 
+def interval(seen: list[float]) -> tuple[float, float]:
+    """Mean, and half the width of its 90 % confidence interval (infinite for a single value)."""
+    n, mean = len(seen), sum(seen) / max(1, len(seen))
+    sd = math.sqrt(sum((x - mean) ** 2 for x in seen) / (n - 1)) if n > 1 else math.inf
+    return mean, Z90 * sd / math.sqrt(max(1, n))
+
+
+def by_hash(column: str):
+    """A window over few rows in a fixed pseudo-random order."""
+    return Window.orderBy(F.xxhash64(column), column)
+
+
 def repeat_until(run: Callable[[], float], rel: float = 0.03, max_runs: int = 20, min_runs: int = 3) -> dict:
     """Repeat until the 90 % confidence interval of the mean is within ``rel`` of it (or ``max_runs``)."""
     seen: list[float] = []
     while True:
         seen.append(run())
-        n, mean = len(seen), sum(seen) / len(seen)
-        sd = math.sqrt(sum((x - mean) ** 2 for x in seen) / (n - 1)) if n > 1 else math.inf
-        half = Z90 * sd / math.sqrt(n)
+        n, (mean, half) = len(seen), interval(seen)
         if n >= min_runs and (half <= rel * mean or n >= max_runs):
             return {"mean": mean, "half_width": half, "runs": n, "reached": half <= rel * mean}
 
@@ -38,17 +50,17 @@ def matched_share(matches: DataFrame, n_queries: int, n_docs: int) -> DataFrame:
     return matches.agg(F.count(F.lit(1)).alias("matches")).select("matches", (F.col("matches") / F.lit(float(n_queries * n_docs))).alias("share"))
 
 
-def counter_shares(counters: DataFrame, n_queries: int) -> DataFrame:
-    """Mean per document of the event engine's counters; matched, touched, entered and screened_in as shares of the query set."""
+def counter_shares(compared: DataFrame, n_queries: int) -> DataFrame:
+    """Per variant of ``events.compare``: means over documents; matched, touched, entered and screened_in as shares of the query set."""
     p = float(n_queries)
-    return counters.agg(
-        F.count(F.lit(1)).alias("docs"), (F.avg(F.size("matched")) / p).alias("matched"), *((F.avg(c) / p).alias(c) for c in ("touched", "entered", "screened_in")),
+    return compared.groupBy("variant").agg(
+        F.count(F.lit(1)).alias("docs"), *((F.avg(c) / p).alias(c) for c in ("matched", "touched", "entered", "screened_in")),
         *(F.avg(c).alias(c) for c in ("step_checks", "promotions", "prefix_checks", "prefix_failures", "micros")))
 
 
 def touched(nodes: DataFrame, index: StepIndex) -> DataFrame:
     """doc_id, touched: queries with a live start entry under a name of the document (before any promotion), by joins alone."""
-    live = F.broadcast(index.table(True).select("tag", "query_id"))
+    live = side(index.spark, [(r[0], r[1]) for r in index.entries(True)], "tag string, query_id long")
     names = nodes.select("doc_id", "tag").distinct()
     if "*" in index.lengths:
         names = names.unionByName(nodes.select("doc_id").distinct().withColumn("tag", F.lit("*")))
@@ -57,7 +69,7 @@ def touched(nodes: DataFrame, index: StepIndex) -> DataFrame:
 
 def start_checks(nodes: DataFrame, index: StepIndex) -> DataFrame:
     """doc_id, start_checks: start entries inspected over all open events."""
-    sizes = F.broadcast(index.table(True).groupBy("tag").agg(F.count(F.lit(1)).alias("n")))
+    sizes = side(index.spark, sorted(index.lengths.items()), "tag string, n long")
     named = nodes.select("doc_id", "tag")
     if "*" in index.lengths:
         named = named.unionByName(nodes.select("doc_id", F.lit("*").alias("tag")))
@@ -91,11 +103,10 @@ def index_size(index: StepIndex, screened: bool = False) -> dict:
     return out
 
 
-def mean_depths(nodes: DataFrame, index: StepIndex) -> dict:
-    """Mean of the documents' greatest level, mean number of location steps of the queries."""
-    docs = nodes.groupBy("doc_id").agg(F.max("level").alias("d")).agg(F.avg("d")).first()[0]
+def mean_query_depth(index: StepIndex) -> float:
+    """Mean number of location steps of the queries."""
     lengths = [sum(s.min_gap for s in a.steps) or a.least_depth for a in index.mains]
-    return {"documents": float(docs or 0), "queries": sum(lengths) / max(1, len(lengths))}
+    return sum(lengths) / max(1, len(lengths))
 
 
 def observed_selectivity(nodes: DataFrame) -> DataFrame:

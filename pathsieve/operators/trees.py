@@ -64,6 +64,17 @@ def struct_sql(n: dict, base: str, key: str, dummy_pct: int) -> str:
     )
 
 
+def document_sql(n: dict, key: str, dummy_pct: int) -> str:
+    """One node as the event engine takes it: no parent and label path, attributes as entries."""
+    entry = lambda k, v: f"named_struct('key', '{k}', 'value', {v})"
+    held = [entry(k, v) for k, v in n["attrs"].items()]
+    attrs = f"array({', '.join(held)})" if held else "CAST(NULL AS ARRAY<STRUCT<key: STRING, value: STRING>>)"
+    if dummy_pct:
+        marked = "array({})".format(", ".join([*held, entry("dummy", "'1'")]))
+        attrs = f"IF({dummy_test(dummy_pct, key, str(n['pre']))}, {marked}, {attrs})"
+    return f"named_struct('pre', {n['pre']}, 'fin', {n['fin']}, 'level', {n['level']}, 'tag', {n['tag']}, 'attrs', {attrs}, 'text', {n['text']})"
+
+
 def inlined(rows: DataFrame, doc_id: str, nodes: list[dict], base: str = "0", key: str = "0", dummy_pct: int = 0) -> DataFrame:
     parts = ", ".join(struct_sql(n, base, key, dummy_pct) for n in nodes)
     return rows.selectExpr(f"CAST({doc_id} AS BIGINT) AS doc_id", f"inline(array({parts}))")
@@ -145,6 +156,12 @@ def sale_tree(spark: SparkSession, sf_dir: str, depth: int = 5, dummy_pct: int =
     return inlined(sale_rows(spark, sf_dir), "sale_id", flatten(sale_spec(depth), depth), key="sale_id", dummy_pct=dummy_pct)
 
 
+def sale_documents(spark: SparkSession, sf_dir: str, depth: int = 5, dummy_pct: int = 0) -> DataFrame:
+    """doc_id, nodes: the sale trees as whole documents, which the event engine takes without a shuffle by document."""
+    parts = ", ".join(document_sql(n, "sale_id", dummy_pct) for n in flatten(sale_spec(depth), depth))
+    return sale_rows(spark, sf_dir).selectExpr("CAST(sale_id AS BIGINT) AS doc_id", f"array({parts}) AS nodes")
+
+
 def order_specs(depth: int) -> tuple[N, N]:
     """(head of an order, one line of it)."""
     whole = sale_spec(depth)

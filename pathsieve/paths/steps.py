@@ -23,7 +23,7 @@ from pathsieve.paths.parse import Bool, Path, Test, parse
 LEAF = "struct<kind:string,name:string,op:string,value:string,num:double,branch:int,neg:boolean>"
 STEP_SCHEMA = (
     "query_id long, branch int, seq int, tag string, min_gap int, gap_open boolean, position int, relative_pos int, level int, "
-    f"dnf array<array<{LEAF}>>, next array<int>, is_final boolean"
+    f"dnf array<array<{LEAF}>>, next array<struct<branch:int,seq:int>>, is_final boolean"
 )
 MOST_TERMS = 64
 
@@ -39,6 +39,7 @@ class Step:
     level: int
     dnf: list = field(default_factory=list)  # [] : no filter
     is_final: bool = False
+    next: list = field(default_factory=list)  # (branch, seq) of the states this one leads to
 
     @property
     def filtered(self) -> bool:
@@ -96,6 +97,8 @@ class _Builder:
         self.query_id, self.exact, self.made = query_id, wildcards == "exact", []
 
     def add(self, path: Path, owner, depth: int) -> int:
+        """The path's automaton and those of its branches. A state leads to the next one of its own path and, for each nested
+        path that starts at its element, to that path's first state; an absolute one starts at the document instead."""
         branch = len(self.made)
         relative = owner is not None and not path.absolute
         made = Automaton(self.query_id, branch, path.absolute or owner is None, [], owner=owner, depth=depth)
@@ -122,6 +125,9 @@ class _Builder:
             made.least_depth = len(path.steps)
         else:
             made.steps[-1].is_final = True
+        for s in made.steps:
+            inner = [self.made[b] for b in s.branches]
+            s.next = ([] if s.is_final else [(branch, s.seq + 1)]) + [(a.branch, 1) for a in inner if not a.absolute and a.steps]
         return branch
 
     def leaf(self, e, neg: bool, owner: tuple[int, int], depth: int) -> tuple:
@@ -142,7 +148,7 @@ def decompose(spark: SparkSession, automata: list[Automaton]) -> DataFrame:
     """The steps as a table (STEP_SCHEMA)."""
     rows = [
         (a.query_id, a.branch, s.seq, s.tag, s.min_gap, s.gap_open, s.position, s.relative_pos, s.level,
-         [[tuple(leaf) for leaf in c] for c in s.dnf], [] if s.is_final else [s.seq + 1], s.is_final)
+         [[tuple(leaf) for leaf in c] for c in s.dnf], s.next, s.is_final)
         for a in automata for s in a.steps
     ]
     return spark.createDataFrame(rows, STEP_SCHEMA)

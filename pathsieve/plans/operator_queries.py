@@ -12,6 +12,7 @@ from pathsieve.index import build as ix
 from pathsieve.operators import trees
 from pathsieve.operators.asof import as_of, interval_join
 from pathsieve.plans import queries as P
+from pathsieve.plans import views
 from pathsieve.shred import markup
 
 read = trees.read
@@ -43,22 +44,20 @@ def op_attr_values(spark, sf_dir):
 
 
 def op_join_range(spark, sf_dir):
-    """Ancestor and descendant counts per name pair: an equality join on the document with the interval as residue."""
-    n = trees.thread_tree(spark, sf_dir).select("doc_id", "pre", "fin", "tag")
+    """Ancestor and descendant counts per name pair of the pages: an equality join on the document with the interval as residue."""
+    n = markup.page_tree(spark, sf_dir).select("doc_id", "pre", "fin", "tag")
     a, d = n.alias("a"), n.alias("d")
     met = a.join(d, (F.col("a.doc_id") == F.col("d.doc_id")) & (F.col("a.pre") < F.col("d.pre")) & (F.col("d.pre") < F.col("a.fin")))
     return met.groupBy(F.col("a.tag").alias("above"), F.col("d.tag").alias("below")).agg(F.count(F.lit(1)).alias("n"))
 
 
-RANGE_SQL = """WITH turns AS (SELECT conv_id, role, len(string_split(coalesce(text, ''), chr(10))) AS k, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) AS d FROM conversations),
-  p AS (SELECT a.role AS above, b.role AS below, b.k FROM turns a JOIN turns b ON a.conv_id = b.conv_id AND a.d < b.d)
-  SELECT above, below, count(*) AS n FROM p GROUP BY ALL
-  UNION ALL SELECT role, 'line', sum(lines)::BIGINT FROM (SELECT a.role, b.k AS lines FROM turns a JOIN turns b ON a.conv_id = b.conv_id AND a.d <= b.d) GROUP BY 1"""
+RANGE_SQL = P.PAGE_HEAD + """, s AS (SELECT string_split(label_path, '/')[2:] AS s FROM np), p AS (SELECT unnest(s[:len(s) - 1]) AS above, s[-1] AS below FROM s)
+  SELECT above, below, count(*) AS n FROM p GROUP BY ALL"""
 
 
 def op_join_interval(spark, sf_dir):
     e = read(spark, sf_dir, "events")
-    return interval_join(e.where("event_type = 'error'").select("user_id", "ts", F.col("event_id").alias("error_id")), e.select("user_id", "ts", "event_id"), "user_id", "ts", "12 hours")
+    return interval_join(e.where("event_type = 'error'").select("user_id", "ts", F.col("event_id").alias("error_id")), e.select("user_id", "ts", "event_id"), "user_id", "ts", "10 minutes")
 
 
 def op_join_asof(spark, sf_dir):
@@ -82,7 +81,9 @@ def op_agg_distinct(spark, sf_dir):
 
 
 def op_agg_approx(spark, sf_dir):
-    return read(spark, sf_dir, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("about"), F.count_distinct("user_id").alias("users"))
+    """Users per event type, exactly and by a sketch whose error is held to five times its deviation."""
+    got = read(spark, sf_dir, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("about"), F.count_distinct("user_id").alias("users"))
+    return got.select("event_type", "users", (F.abs(F.col("about") - F.col("users")) <= 1 + 0.1 * F.col("users")).alias("near"))
 
 
 def _h1_by_order(spark, sf_dir):
@@ -255,27 +256,27 @@ def registry() -> tuple[dict, dict]:
     add("op_url_parts", op_url_parts, "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, (len(string_split(regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1), '/')) - 1)::INT AS depth, regexp_extract(url, '^([a-z]+)://', 1) AS scheme FROM pages")
     add("op_attr_values", op_attr_values, "SELECT page_id AS doc_id, unnest(regexp_extract_all(html, '<a href=\"([^\"]*)\"', 1)) AS href FROM pages")
     add("op_join_range", op_join_range, RANGE_SQL)
-    add("op_join_interval", op_join_interval, "SELECT a.user_id, a.event_id AS error_id, b.event_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'error' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 12 HOUR")
+    add("op_join_interval", op_join_interval, "SELECT a.user_id, a.event_id AS error_id, b.event_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'error' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")
     add("op_join_asof", op_join_asof, "WITH v AS (SELECT min(ts) AS valid_from, arg_min(event_id, ts) AS version FROM events GROUP BY ts::DATE) SELECT event_id, version FROM events ASOF JOIN v ON ts >= valid_from")
     add("op_cross_profiles", op_cross_profiles, P.by_conditions(P.H1))
-    add("op_agg_tags", op_agg_tags, f"{P.sale_paths(5)}, s AS (SELECT string_split(label_path, '/') AS s FROM np) SELECT s[-1] AS tag, (len(s) - 1)::INT AS level, count(*) AS n FROM s GROUP BY ALL")
-    add("op_agg_distinct", op_agg_distinct, f"{P.sale_paths(5)}, c AS (SELECT doc_id, count(DISTINCT string_split(label_path, '/')[-1]) AS names FROM np GROUP BY 1) SELECT names, count(*) AS docs FROM c GROUP BY 1")
-    add("op_agg_approx", op_agg_approx)
+    add("op_agg_tags", op_agg_tags, f"{views.sale_paths(5)}, s AS (SELECT string_split(label_path, '/') AS s FROM np) SELECT s[-1] AS tag, (len(s) - 1)::INT AS level, count(*) AS n FROM s GROUP BY ALL")
+    add("op_agg_distinct", op_agg_distinct, f"{views.sale_paths(5)}, c AS (SELECT doc_id, count(DISTINCT string_split(label_path, '/')[-1]) AS names FROM np GROUP BY 1) SELECT names, count(*) AS docs FROM c GROUP BY 1")
+    add("op_agg_approx", op_agg_approx, "SELECT event_type, count(DISTINCT user_id) AS users, true AS near FROM events GROUP BY 1")
     add("op_rollup", op_rollup, f"WITH {_H1_SQL} SELECT coalesce(query_id, -1) AS query_id, coalesce(o_orderstatus, 'all') AS o_orderstatus, count(*) AS n FROM h GROUP BY ROLLUP (query_id, o_orderstatus)")
     add("op_cube", op_cube, f"WITH {_H1_SQL} SELECT coalesce(o_orderstatus, 'all') AS o_orderstatus, coalesce(y, -1) AS y, count(*) AS n FROM h GROUP BY CUBE (o_orderstatus, y)")
     add("op_grouping_sets", op_grouping_sets, f"WITH {_H1_SQL} SELECT coalesce(query_id, -1) AS query_id, coalesce(o_orderstatus, 'all') AS o_orderstatus, coalesce(y, -1) AS y, count(*) AS n FROM h GROUP BY GROUPING SETS ((query_id), (o_orderstatus, y), ())")
     add("op_pivot", op_pivot, "SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}') AS {t}" for t in ("click", "error", "purchase", "signup", "view")) + " FROM events GROUP BY 1")
-    add("op_window_level", op_window_level)
-    add("op_window_rank", op_window_rank, f"{P.sale_paths(5)}, s AS (SELECT string_split(label_path, '/') AS s FROM np), c AS (SELECT s[-1] AS tag, (len(s) - 1)::INT AS level, count(*) AS n FROM s GROUP BY ALL), r AS (SELECT *, dense_rank() OVER (PARTITION BY level ORDER BY n DESC)::INT AS place FROM c) SELECT * FROM r WHERE place <= 3")
+    add("op_window_level", op_window_level, f"{views.order_paths(3)} SELECT (len(string_split(label_path, '/')) - 1)::INT AS level, string_split(label_path, '/')[-1] AS tag, count(*) AS n FROM np GROUP BY ALL")
+    add("op_window_rank", op_window_rank, f"{views.sale_paths(5)}, s AS (SELECT string_split(label_path, '/') AS s FROM np), c AS (SELECT s[-1] AS tag, (len(s) - 1)::INT AS level, count(*) AS n FROM s GROUP BY ALL), r AS (SELECT *, dense_rank() OVER (PARTITION BY level ORDER BY n DESC)::INT AS place FROM c) SELECT * FROM r WHERE place <= 3")
     add("op_topk_docs", op_topk_docs, f"WITH {_H1_SQL}, r AS (SELECT o_custkey, doc_id, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, doc_id)::INT AS place FROM h WHERE query_id = 1) SELECT * FROM r WHERE place <= 3")
     of = lambda k: f"SELECT DISTINCT o_orderkey AS doc_id FROM ord WHERE {P.H1[k][1]}"
     for name, query, word, ks in (("op_union", op_union, "UNION", (0, 2)), ("op_intersect", op_intersect, "INTERSECT", (1, 2)), ("op_except", op_except, "EXCEPT", (1, 2))):
-        add(name, query, f"WITH {P.ORDER_ROWS} {of(ks[0])} {word} {of(ks[1])}")
-    add("op_array_contains_all", op_array_contains_all, f"WITH {P.ROWS} SELECT sale_id AS doc_id FROM sale WHERE p_type = 'PROMO' AND (c_region = 'ASIA' OR s_region = 'ASIA')")
+        add(name, query, f"WITH {views.ORDER_ROWS} {of(ks[0])} {word} {of(ks[1])}")
+    add("op_array_contains_all", op_array_contains_all, f"WITH {views.ROWS} SELECT sale_id AS doc_id FROM sale WHERE p_type = 'PROMO' AND (c_region = 'ASIA' OR s_region = 'ASIA')")
     add("op_array_hof", op_array_hof, HOF_SQL)
     add("op_map_attrs", op_map_attrs, "SELECT l_returnflag AS flag, l_linestatus AS status, count(*) AS n FROM lineitem GROUP BY ALL")
     add("op_json_props", op_json_props, "SELECT (props->>'k')::INT AS k, count(*) AS n FROM events GROUP BY 1")
-    add("op_math_zipf", op_math_zipf, f"{P.sale_paths(3)}, f AS (SELECT string_split(label_path, '/')[-1] AS tag, count(DISTINCT doc_id) AS docs FROM np GROUP BY 1), r AS (SELECT tag, docs, row_number() OVER (ORDER BY docs DESC, tag)::INT AS r FROM f) SELECT tag, r, round(1.0 / r, 9) AS weight, round(sum(1.0::DOUBLE / r) OVER (ORDER BY r) / sum(1.0::DOUBLE / r) OVER (), 6) AS upto FROM r")
+    add("op_math_zipf", op_math_zipf, f"{views.sale_paths(3)}, f AS (SELECT string_split(label_path, '/')[-1] AS tag, count(DISTINCT doc_id) AS docs FROM np GROUP BY 1), r AS (SELECT tag, docs, row_number() OVER (ORDER BY docs DESC, tag)::INT AS r FROM f) SELECT tag, r, round(1.0 / r, 9) AS weight, round(sum(1.0::DOUBLE / r) OVER (ORDER BY r) / sum(1.0::DOUBLE / r) OVER (), 6) AS upto FROM r")
     add("op_window_tumbling", op_window_tumbling, "SELECT date_trunc('hour', ts) AS started, event_type, count(*) AS n FROM events GROUP BY ALL")
     add("op_window_sliding", op_window_sliding, "WITH h AS (SELECT date_trunc('hour', ts) AS h FROM events), e AS (SELECT h FROM h UNION ALL SELECT h - INTERVAL 1 HOUR FROM h) SELECT h AS started, count(*) AS n FROM e GROUP BY 1")
     add("op_session", op_session, f"WITH {P.SESSION_ROWS} SELECT user_id, began, n FROM d")
@@ -283,5 +284,5 @@ def registry() -> tuple[dict, dict]:
     add("op_cte_recursive", op_cte_recursive, f"{P.THREAD_HEAD} SELECT (len(string_split(label_path, '/')) - 1)::INT AS lv, count(*) AS n FROM np GROUP BY 1")
     add("op_udtf_sieve", op_udtf_sieve, P.by_conditions(P.H1))
     add("op_pandas_udf", op_pandas_udf, P.PAGE_TAGS_SQL.rsplit("SELECT tag", 1)[0] + "SELECT page_id, count(*)::INT AS n FROM t GROUP BY 1")
-    add("op_path_match", op_path_match, f"WITH {P.ORDER_ROWS} SELECT DISTINCT o_orderkey AS doc_id FROM ord WHERE {P.H5[0][1]}")
+    add("op_path_match", op_path_match, f"WITH {views.ORDER_ROWS} SELECT DISTINCT o_orderkey AS doc_id FROM ord WHERE {P.H5[0][1]}")
     return q, o

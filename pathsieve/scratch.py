@@ -11,6 +11,9 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Folders of intermediate tables that this process has made and not yet removed.
+_MADE: list[str] = []
+
 
 def shared_root(spark: SparkSession) -> str:
     """``spark.checkpoint.dir``; where it is unset, the warehouse on a cluster and a temporary folder on one machine."""
@@ -32,6 +35,7 @@ class Scratch:
         self.spark = spark
         self.root = f"{shared_root(spark)}/{label}-{uuid.uuid4().hex[:12]}"
         self.made = 0
+        _MADE.append(self.root)
 
     def put(self, df: DataFrame) -> tuple[DataFrame, str]:
         self.made += 1
@@ -43,5 +47,18 @@ class Scratch:
         return self.put(df)[0]
 
     def drop(self, path: str) -> None:
-        target = self.spark._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(target, True)
+        _delete(self.spark, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def clean(spark: SparkSession) -> int:
+    """Remove all intermediate tables made so far; for when the results that read them have been written. Returns their number."""
+    gone = 0
+    while _MADE:
+        _delete(spark, _MADE.pop())
+        gone += 1
+    return gone

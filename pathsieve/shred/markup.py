@@ -1,12 +1,14 @@
 """Markup text to events and nodes.
 
-``events`` and ``nodes(mode='strict')`` are native: tags are found by one regular expression, levels are running sums,
-and the end of an element is the next event of its level. ``nodes(mode='lenient')`` repairs ill-formed markup as it
-reads: a close tag pops up to its nearest open namesake and is ignored without one; what stays open ends with the
-document; an opening tag never closes another. It needs a stack, so a map over Arrow batches does it, a document at a time.
-
-Before anything, comments, doctype and processing instructions are dropped, CDATA becomes text and bodies of script
-and style are blanked. Self-closing and (``html=True``) void tags open and close at once; names are lower-cased only for HTML.
+``events`` and ``nodes(mode='strict')`` are native: one regular expression cuts a document into pieces, levels are running
+sums, the end of an element is the next tag of its level, and its parent is the last element opened on the level above.
+``nodes(mode='lenient')`` repairs ill-formed markup as it reads: a close tag pops up to its nearest open namesake and is
+ignored without one; what stays open ends with the document; an opening tag never closes another. It needs a stack, so a
+map over Arrow batches does it, a document at a time. Both take time in proportion to a document's length.
+
+Comments, doctype and processing instructions are dropped, CDATA is text as it stands, and with ``html=True`` script and
+style are elements without content. Self-closing and (``html=True``) void tags open and close at once; names are lower-cased
+only for HTML. A ``<`` that begins no tag is text.
 """
 
 from __future__ import annotations
@@ -19,66 +21,85 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathsieve.scratch import Scratch
 from pathsieve.session import ship
 
 NODE_SCHEMA = "doc_id long, pre int, fin int, level int, parent int, tag string, attrs map<string,string>, text string, label_path string"
-# Fixed patterns and word lists.
-TAG = r"""<(?:[^<>"']|"[^"]*"|'[^']*')*>"""
-NOISE = r"(?s)<!--.*?-->|<\?.*?\?>|<!DOCTYPE[^>]*>|<!doctype[^>]*>"
-RAW_BODY = r"(?is)(<(script|style)\b[^>]*>).*?(</\2\s*>)"
+# Fixed patterns and word lists. Quantifiers don't give back what they took, so an unclosed quote costs no second look.
+TAG = r"""</?[A-Za-z_:][^<>"']*+(?:"[^"]*+"[^<>"']*+|'[^']*+'[^<>"']*+)*+>"""
+RAW = r"(?i:<(script|style)\b[^>]*+>.*?(?:</\1\s*>|{end}))"
 VOID = ("area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "source", "track", "wbr")
 ATTR = r"""([A-Za-z_:][\w:.\-]*)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>/]+)))?"""
 
 
-def _cleaned(body: str, html: bool) -> F.Column:
-    col = F.coalesce(F.col(body), F.lit(""))
-    col = F.regexp_replace(col, r"(?s)<!\[CDATA\[(.*?)\]\]>", "$1")
-    col = F.regexp_replace(col, NOISE, "")
-    return F.regexp_replace(col, RAW_BODY, "$1$3") if html else col
+def pieces(html: bool, end: str) -> str:
+    """The pattern of one piece of a document; ``end`` is how the dialect writes the end of the text."""
+    raw = RAW.replace("{end}", end) + "|" if html else ""
+    return rf"(?s)<!--.*?(?:-->|{end})|<!\[CDATA\[.*?(?:\]\]>|{end})|<\?.*?(?:\?>|{end})|<![A-Za-z][^>]*+(?:>|{end})|{raw}{TAG}|[^<]++|<"
 
 
 def events(docs: DataFrame, html: bool = False) -> DataFrame:
     """doc_id, pos, kind ('open', 'close', 'text'), tag, level, text: the event sequence of every document.
 
-    ``docs`` has doc_id and body. Text of white space alone gives no event; a self-closing tag gives an open and a close.
+    ``docs`` has doc_id and body. Text has its character references decoded, an open event has its tag as text. Text of
+    white space alone gives no event; a self-closing tag gives an open and a close.
     """
-    void = " OR ".join(f"name = '{v}'" for v in VOID) if html else "false"
+    void = " OR ".join(f"name = '{v}'" for v in VOID + ("script", "style")) if html else "false"
     name = "lower(name0)" if html else "name0"
-    tokens = docs.select("doc_id", F.posexplode(F.regexp_extract_all(_cleaned("body", html), F.lit(f"({TAG}|[^<]+)"), F.lit(1))).alias("at", "token"))
-    named = tokens.selectExpr("*", r"regexp_extract(token, '^</?\\s*([^\\s/>]+)', 1) AS name0").selectExpr("doc_id", "at", "token", f"{name} AS name")
+    body = F.coalesce(F.col("body").cast("string"), F.lit(""))
+    tokens = docs.select("doc_id", F.posexplode(F.regexp_extract_all(body, F.lit(pieces(html, r"\z")), F.lit(0))).alias("at", "token"))
+    tokens = tokens.where(r"NOT token RLIKE '^<([!?][^\\[]|[!?]$)'")
+    named = tokens.selectExpr("*", r"regexp_extract(token, '^</?([^\\s/>]+)', 1) AS name0", "token RLIKE '^</?[A-Za-z_:]' AS tagged").selectExpr("*", f"{name} AS name")
     kinds = named.selectExpr(
         "doc_id", "at", "name", "token",
-        "CASE WHEN token NOT LIKE '<%' THEN array('text') WHEN token LIKE '</%' THEN array('close') "
+        f"CASE WHEN NOT tagged THEN array('text') WHEN token LIKE '</%' AND NOT ({void}) THEN array('close') WHEN token LIKE '</%' THEN array() "
         f"WHEN token LIKE '%/>' OR {void} THEN array('open', 'close') ELSE array('open') END AS kinds")
-    each = kinds.selectExpr("doc_id", "at", "name", "token", "posexplode(kinds) AS (part, kind)").where("kind <> 'text' OR trim(token) <> ''")
+    said = F.when(F.col("token").startswith("<![CDATA["), F.regexp_replace("token", r"^<!\[CDATA\[|\]\]>$", "")).otherwise(_decoded(F.col("token")))
+    each = kinds.select("doc_id", "at", "name", F.when(F.array_contains("kinds", "text"), said).otherwise(F.col("token")).alias("token"), F.posexplode("kinds").alias("part", "kind"))
+    each = each.where(r"kind <> 'text' OR token RLIKE '\\S'")
     run = "OVER (PARTITION BY doc_id ORDER BY at, part ROWS UNBOUNDED PRECEDING)"
     return each.selectExpr(
         "doc_id", "CAST(row_number() OVER (PARTITION BY doc_id ORDER BY at, part) - 1 AS INT) AS pos", "kind",
         "CASE WHEN kind = 'text' THEN '' ELSE name END AS tag",
         f"CAST(sum(CASE kind WHEN 'open' THEN 1 WHEN 'close' THEN -1 ELSE 0 END) {run} + CASE kind WHEN 'close' THEN 1 ELSE 0 END AS INT) AS level",
-        "CASE WHEN kind = 'text' THEN token WHEN kind = 'open' THEN token END AS text")
+        "CASE WHEN kind <> 'close' THEN token END AS text")
 
 
 def _strict(docs: DataFrame, html: bool) -> DataFrame:
-    """Windows over one shuffle by document; the parent's position comes from the open elements of the level above."""
-    ev = events(docs, html)
-    spans = ev.selectExpr(
-        "*", "sum(CASE kind WHEN 'open' THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY pos ROWS UNBOUNDED PRECEDING) AS opened")
-    up = "OVER (PARTITION BY doc_id ORDER BY pos ROWS UNBOUNDED PRECEDING)"
-    # The open elements above a position: the last opened of every level up to its own, as one map carried along.
-    trail = spans.selectExpr("*", f"CASE WHEN kind <> 'close' THEN collect_list(CASE WHEN kind = 'open' THEN named_struct('l', level, 't', tag, 'p', CAST(opened - 1 AS INT)) END) {up} END AS seen")
-    open_ones = trail.where("kind = 'open'").selectExpr(
-        "doc_id", "CAST(opened - 1 AS INT) AS pre", "level", "tag", "text AS raw",
-        "aggregate(seen, CAST(array() AS array<struct<l:int,t:string,p:int>>), (s, x) -> concat(slice(s, 1, x.l - 1), array(x))) AS trail")
-    texts = trail.where("kind = 'text'").selectExpr(
-        "doc_id", "text", "element_at(aggregate(seen, CAST(array() AS array<struct<l:int,t:string,p:int>>), (s, x) -> concat(slice(s, 1, x.l - 1), array(x))), level).p AS pre", "pos")
-    texts = texts.groupBy("doc_id", "pre").agg(F.expr("trim(array_join(transform(array_sort(collect_list(struct(pos, text))), x -> x.text), ''))").alias("own"))
-    ends = open_ones.selectExpr("doc_id", "pre", "explode(slice(trail, 1, level)) AS up").groupBy("doc_id", F.col("up.p").alias("pre")).agg((F.max("pre") + 1).cast("int").alias("fin"))
-    texts = texts.withColumn("own", _decoded(F.col("own")))
-    rows = open_ones.join(ends, ["doc_id", "pre"]).join(texts, ["doc_id", "pre"], "left")
-    return rows.select(
-        "doc_id", "pre", "fin", "level", F.expr("CASE WHEN level > 1 THEN trail[level - 2].p ELSE -1 END").cast("int").alias("parent"), "tag",
-        _attributes("raw").alias("attrs"), F.col("own").alias("text"), F.expr("concat('/', array_join(transform(trail, x -> x.t), '/'))").alias("label_path"))
+    """Running windows by document (and level), and joins by document and element: no element's ancestors are gathered."""
+    scratch = Scratch(docs.sparkSession, "strict")
+    running = "OVER (PARTITION BY doc_id ORDER BY pos ROWS UNBOUNDED PRECEDING)"
+    ev = scratch.keep(events(docs, html).selectExpr("*", f"CAST(sum(CASE kind WHEN 'open' THEN 1 ELSE 0 END) {running} AS INT) AS opened"))
+    tags = ev.where("kind <> 'text'").selectExpr(
+        "*", "coalesce(lead(opened - IF(kind = 'open', 1, 0)) OVER (PARTITION BY doc_id, level ORDER BY pos), max(opened) OVER (PARTITION BY doc_id)) AS fin")
+    opens = tags.where("kind = 'open'").selectExpr("doc_id", "pos", "kind", "opened - 1 AS pre", "fin", "level", "tag", "text")
+    # An element is looked for on its level by what lies directly in it: elements of the next level, and text.
+    there = opens.selectExpr("doc_id", "pos", "level AS at_level", "pre AS found")
+    asked = opens.withColumn("at_level", F.col("level") - 1).unionByName(
+        ev.where("kind = 'text'").selectExpr("doc_id", "pos", "kind", "level", "tag", "text", "level AS at_level"), allowMissingColumns=True)
+    over = "OVER (PARTITION BY doc_id, at_level ORDER BY pos ROWS UNBOUNDED PRECEDING)"
+    placed = there.unionByName(asked, allowMissingColumns=True).selectExpr("*", f"coalesce(last(found, true) {over}, -1) AS parent").where("kind IS NOT NULL")
+    placed = scratch.keep(placed.drop("found", "at_level"))
+    own = placed.where("kind = 'text'").groupBy("doc_id", F.col("parent").alias("pre")).agg(
+        F.expr("trim(array_join(transform(array_sort(collect_list(struct(pos, text))), x -> x.text), ''))").alias("own"))
+    rows = placed.where("kind = 'open'").join(own, ["doc_id", "pre"], "left").join(_label_paths(placed.where("kind = 'open'"), scratch), ["doc_id", "pre"])
+    return rows.select("doc_id", "pre", "fin", "level", "parent", "tag", _attributes("text").alias("attrs"), F.col("own").alias("text"), "label_path")
+
+
+def _label_paths(elements: DataFrame, scratch: Scratch) -> DataFrame:
+    """doc_id, pre, label_path of elements (doc_id, pre, parent, tag, level): names double their reach upwards in each round."""
+    deepest = elements.agg(F.max("level")).first()[0] or 0
+    now = elements.select("doc_id", "pre", F.col("parent").alias("up"), F.concat(F.lit("/"), "tag").alias("label_path"))
+    done, reach = now.where("up < 0"), 1
+    while reach < deepest:
+        above = scratch.keep(now)
+        to = above.select("doc_id", F.col("pre").alias("up"), F.col("up").alias("next"), F.col("label_path").alias("head"))
+        now = above.where("up >= 0").join(to, ["doc_id", "up"]).select("doc_id", "pre", F.col("next").alias("up"), F.concat("head", "label_path").alias("label_path"))
+        # Finished ones are kept as targets of the next round but move no further.
+        done = done.unionByName(now.where("up < 0"))
+        now = now.unionByName(above.where("up < 0"))
+        reach *= 2
+    return done.select("doc_id", "pre", "label_path")
 
 
 def _attributes(raw: str) -> F.Column:
@@ -95,14 +116,12 @@ def _decoded(col: F.Column) -> F.Column:
     return col
 
 
-_PY_TAG, _PY_NOISE, _PY_RAW, _PY_ATTR = re.compile(TAG), re.compile(NOISE), re.compile(RAW_BODY), re.compile(ATTR)
+_PIECES = {html: re.compile(pieces(html, r"\Z")) for html in (False, True)}
+_ATTRS, _NAME = re.compile(ATTR), re.compile(r"</?([^\s/>]+)")
 
 
 def repair(body: str | None, html: bool = True) -> list[dict]:
     """The nodes of one ill-formed document."""
-    body = _PY_NOISE.sub("", re.sub(r"(?s)<!\[CDATA\[(.*?)\]\]>", lambda m: entities.escape(m[1], quote=False), body or ""))
-    if html:
-        body = _PY_RAW.sub(r"\1\3", body)
     nodes: list[dict] = []
     stack: list[int] = []
 
@@ -115,34 +134,35 @@ def repair(body: str | None, html: bool = True) -> list[dict]:
             nodes[i]["fin"] = len(nodes)
         del stack[at:]
 
-    pos = 0
-    for m in _PY_TAG.finditer(body):
-        say(body[pos : m.start()])
-        pos = m.end()
-        inner = m[0][1:-1].strip()
-        closing = inner.startswith("/")
-        name = re.match(r"/?\s*([^\s/>]*)", inner)[1]
-        name = name.lower() if html else name
-        if not name:
+    for m in _PIECES[html].finditer(body or ""):
+        piece = m[0]
+        if not piece.startswith("<") or piece == "<":
+            say(entities.unescape(piece))
+            continue
+        if piece.startswith("<![CDATA["):
+            say(piece[9:].removesuffix("]]>"))
             continue
-        if closing:
+        if piece[1] in "!?":
+            continue
+        name = _NAME.match(piece)[1]
+        name = name.lower() if html else name
+        if piece[1] == "/":
             at = next((k for k in range(len(stack) - 1, -1, -1) if nodes[stack[k]]["tag"] == name), None)
             if at is not None:
                 close(at)
             continue
         parent = stack[-1] if stack else -1
-        rest = re.sub(r"^[^\s/>]+", "", inner.rstrip("/"))
-        attrs = {a[0]: entities.unescape(a[1] or a[2] or a[3]) for a in _PY_ATTR.findall(rest)}
+        tag = piece[: piece.index(">") + 1] if html and name in ("script", "style") else piece
+        attrs = {a[0]: entities.unescape(a[1] or a[2] or a[3]) for a in _ATTRS.findall(tag[1:-1].rstrip("/"), len(name))}
         nodes.append({
             "pre": len(nodes), "fin": 0, "level": len(stack) + 1, "parent": parent, "tag": name, "attrs": attrs or None, "said": [],
             "label_path": (nodes[parent]["label_path"] if stack else "") + "/" + name})
         stack.append(len(nodes) - 1)
-        if inner.endswith("/") or html and name in VOID:
+        if tag.endswith("/>") or html and name in (*VOID, "script", "style"):
             close(len(stack) - 1)
-    say(body[pos:])
     close(0)
     for n in nodes:
-        said = entities.unescape("".join(n.pop("said"))).strip()
+        said = "".join(n.pop("said")).strip()
         n["text"] = said or None
     return nodes
 
@@ -158,6 +178,7 @@ def _lenient(docs: DataFrame, html: bool) -> DataFrame:
                     cols = [pa.array([n[k] if k != "attrs" or not n[k] else list(n[k].items()) for n in nodes], kind) for k, kind in kinds.items()]
                     yield pa.RecordBatch.from_arrays([pa.array([doc_id] * len(nodes), pa.int64()), *cols], ["doc_id", *kinds])
 
+    ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long"), F.col("body").cast("string")).mapInArrow(run, NODE_SCHEMA)
 
 
