@@ -29,6 +29,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathsieve.session import ship
+
 #: Distinct words a worker remembers; a full memory is emptied, which costs time and no result.
 REMEMBERED = 300_000
 
@@ -98,7 +100,7 @@ class Codec:
 
 
 def _over(docs: DataFrame, ranks: dict[bytes, int], pattern: str, out: str, columns) -> DataFrame:
-    sent = docs.sparkSession.sparkContext.broadcast(ranks)
+    sent = ship(docs.sparkSession).sparkContext.broadcast(ranks)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = Codec(sent.value, pattern)

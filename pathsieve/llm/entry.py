@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pathsieve.llm import (
     byte_bpe, digest_index, html_blocks, lang_zstd, multiset_hash, quality_crf, quote_threads, secret_ownership, simhash_ball, source_mix,
 )
+from pathsieve.scratch import Scratch
 from pathsieve.session import ship
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
@@ -71,7 +72,10 @@ def op9_multiset_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_digest_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return digest_index.classify(table(spark, sf_dir, "documents"), digest_index.DigestIndex(spark))
+    index = digest_index.DigestIndex(spark)
+    found = Scratch(spark, "exact").keep(digest_index.classify(table(spark, sf_dir, "documents"), index, batches=2))
+    index.drop()
+    return found
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,18 +1,22 @@
 """Main text of web pages by the distribution of text over line blocks.
 
 Markup is read once into lines, a line being the text between two block-level tags. Lines inside scripts, forms, menus,
-headers, footers, sidebars, adverts, notices, reader comments and the like count as length 0. Where a page marks its
-article, all other lines inside it are the text, links or not. Elsewhere lines that are mostly links count as 0 too, and
-lengths are summed over a sliding window of WINDOW lines. The surge is where the sum first passes the threshold (SURGE
+headers, footers, sidebars, adverts, notices, reader comments and the like have length 0, and so have lines that are mostly
+links. Lengths are summed over a sliding window of WINDOW lines. The surge is where the sum first passes the threshold (SURGE
 characters, or half of the largest sum on pages that have less), the dive where the window has run empty for the last
 time: what an advert or a list interrupts in between is resumed, however short. Between the two, lines of length 0 are
-left out but for link lines in runs shorter than WINDOW, which are part of the text and not a list of links. Short lines
-after the text that nothing marks as a footer or an aside are kept with it.
+left out but for link lines in runs shorter than WINDOW, which are part of the text and not a list of links.
+
+Where a page marks articles, each of them has a distribution of its own, and so has the text outside them all. An article in
+which the sum passes the threshold is text from end to end, links and short lines included; one in which it doesn't (a teaser,
+a card) is not. If none passes it and the text outside has a sum OUTWEIGHS times theirs, the marks mean something else and
+the page is read as one without marks. A ``main`` counts as the article where no article in the page has a surge.
 
 Line breaks and white space inside a block become one space, character references are decoded after the markup is
 gone, and blocks are joined by one line feed. Null and empty pages, and pages without text, give the empty string;
-unclosed tags are repaired as browsers do for paragraphs and list items, and an unclosed region ends with its parent.
-Repeated rows give repeated rows; very long pages are read in one pass; further columns are ignored.
+unclosed tags are repaired as browsers do for paragraphs and list items, an unclosed region ends with its parent, an attribute
+whose quote isn't closed ends with its tag, and a ``<`` that begins no tag is text. Repeated rows give repeated rows; very
+long pages are read in one pass, in time proportional to their length; further columns are ignored; no rows give no rows.
 """
 
 from __future__ import annotations
@@ -25,7 +29,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-WINDOW, SURGE, LINK_SHARE = 3, 80, 0.6
+from pathsieve.session import ship
+
+WINDOW, SURGE, LINK_SHARE, OUTWEIGHS = 3, 80, 0.6, 10
 OUT = "page_id long, url string, text string, n_chars long"
 
 # Fixed word lists: element names by their role, and the words that mark regions which aren't the article.
@@ -43,43 +49,60 @@ ASIDE_WORDS = {
     "popup", "modal", "overlay", "share", "sharing", "social",
 }
 PLACE_WORDS = {"sidebar", "menu", "nav", "navbar", "navigation", "breadcrumb", "breadcrumbs", "header", "masthead", "footer", "related", "widget", "toolbar", "pagination", "pager", "form", "search", "login"}
+BOX_WORDS = {
+    "area", "bar", "block", "body", "bottom", "box", "button", "buttons", "card", "container", "content", "inner", "item", "left", "link", "links", "list", "main",
+    "outer", "panel", "right", "row", "section", "slot", "space", "thread", "top", "unit", "wrap", "wrapper",
+}
 ROLES = {"navigation", "banner", "contentinfo", "complementary", "search", "alert", "alertdialog", "dialog", "form", "menu", "menubar", "toolbar"}
-KEPT_WHOLE = {"html", "body", "article", "main", "h1", "h2", "h3", "h4", "h5", "h6"}
-
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(.*?)(?:\]\]>|\Z)|<([!?])[^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+KEPT_WHOLE = {"html", "body", "main", "h1", "h2", "h3", "h4", "h5", "h6"}
+
+# A tag's attributes: plain characters, or quoted values. A value that holds "<" must be closed on its line before white space or
+# the tag's end. Failing that, the tag ends at its first ">". Nothing taken is given back, so each character is read few times.
+_PLAIN = r"""(?:[^"'<>]++|"[^"<]*+"|'[^'<]*+'|"[^"\n]*+"(?=[\s/>])|'[^'\n]*+'(?=[\s/>]))*+"""
+_TOKEN = re.compile(
+    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(?P<text>.*?)(?:\]\]>|\Z)|<[!?][^>]*+>?"
+    rf"|<(?P<close>/?)(?P<tag>[a-zA-Z][^\s/<>]*+)(?:(?P<attrs>{_PLAIN})>|(?P<loose>[^<>]*+)>)", re.S)
+_CUT = re.compile(r"</?[a-zA-Z][^<>]*\Z")
 _ATTRIBUTE = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 _RAW_END = {t: re.compile(rf"</{t}\s*>", re.I) for t in RAW}
-_WORDS = re.compile(r"[a-z]+|[0-9]+", re.I)
+_WORDS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|[0-9]+")
+
+
+def _names_aside(name: str) -> bool:
+    """Whether a class or id says so: by its last word, or by its first if the others only say what kind of box it is."""
+    words = [w.lower() for w in _WORDS.findall(name)]
+    if not words or {"has", "with", "no", "free", "without"}.intersection(words):
+        return False
+    plain = [w for w in words if not w.isdigit()] or words
+    return plain[-1] in ASIDE_WORDS | PLACE_WORDS or plain[0] in ASIDE_WORDS | PLACE_WORDS and all(w in BOX_WORDS for w in plain[1:])
 
 
 def _set_aside(tag: str, attributes: str) -> bool:
     """Whether an element opens a region that isn't the article's text."""
     if tag in DROPPED:
         return True
-    if tag in KEPT_WHOLE and tag not in ("article",) or not attributes:
+    if tag in KEPT_WHOLE or not attributes:
         return False
     for name, *values in _ATTRIBUTE.findall(attributes):
-        value, name = "".join(values).lower(), name.lower()
-        if name == "hidden" or name == "aria-hidden" and value == "true" or name == "role" and value in ROLES:
+        value, name = "".join(values), name.lower()
+        if name == "hidden" or name == "aria-hidden" and value.lower() == "true" or name == "role" and value.lower() in ROLES:
+            return True
+        if name in ("class", "id") and any(map(_names_aside, value.split())):
             return True
-        if name in ("class", "id"):
-            for part in value.split():
-                words = _WORDS.findall(part)
-                if words and (words[-1] in PLACE_WORDS or ASIDE_WORDS.intersection(words)) and not {"has", "with", "no"}.intersection(words):
-                    return True
     return False
 
 
-def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
-    """(text, is set aside, lies in a marked article, is mostly links) of every non-empty line of a page, in order."""
-    out: list[tuple[str, bool, bool, bool]] = []
+def lines_of(page: str) -> list[tuple[str, bool, int, int, bool]]:
+    """(text, is set aside, number of its article or 0, of its main or 0, is mostly links) of every non-empty line, in order."""
+    out: list[tuple[str, bool, int, int, bool]] = []
     stack: list[tuple[str, bool]] = []
     held: list[str] = []
-    state = {"aside": 0, "article": 0, "links": 0, "linked": 0, "off": False, "in": False}
+    state = {"aside": 0, "article": 0, "main": 0, "links": 0, "linked": 0, "off": False, "in": (0, 0), "marks": 0, "article_at": 0, "main_at": 0}
 
     def say(text: str) -> None:
         if text and not text.isspace() and not held:
-            state["off"], state["in"], state["linked"] = state["aside"] > 0, state["article"] > 0, 0
+            state["off"], state["linked"] = state["aside"] > 0, 0
+            state["in"] = (state["article_at"] if state["article"] else 0, state["main_at"] if state["main"] else 0)
         if text:
             if held or not text.isspace():
                 held.append(text)
@@ -89,13 +112,14 @@ def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
         if held:
             text = " ".join(html.unescape("".join(held)).split())
             if text:
-                out.append((text, state["off"], state["in"], state["linked"] > LINK_SHARE * sum(map(len, held))))
+                out.append((text, state["off"], *state["in"], state["linked"] > LINK_SHARE * sum(map(len, held))))
             held.clear()
 
     def pop_to(at: int) -> None:
         for tag, aside in stack[at:]:
             state["aside"] -= aside
-            state["article"] -= tag in ("article", "main")
+            if tag in ("article", "main"):
+                state[tag] -= 1
             state["links"] -= tag == "a"
         del stack[at:]
 
@@ -111,11 +135,11 @@ def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
     while m := _TOKEN.search(page, pos):
         say(page[pos : m.start()])
         pos = m.end()
-        if m[1]:
-            say(html.escape(m[1], quote=False))
-        if not m[4]:
+        if m["text"]:
+            say(html.escape(m["text"], quote=False))
+        if not m["tag"]:
             continue
-        tag, closing = m[4].lower(), bool(m[3])
+        tag, closing, attributes = m["tag"].lower(), bool(m["close"]), m["attrs"] if m["attrs"] is not None else m["loose"]
         if tag in RAW and not closing:
             end = _RAW_END[tag].search(page, pos)
             pos = end.end() if end else len(page)
@@ -123,7 +147,7 @@ def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
         if tag in INLINE:
             if tag == "br":
                 say(" ")
-        aside = not closing and _set_aside(tag, m[5])
+        aside = not closing and _set_aside(tag, attributes)
         if tag not in INLINE or aside:
             flush()
         if closing:
@@ -134,7 +158,7 @@ def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
                 if stack[at][1]:
                     flush()
                 pop_to(at)
-        elif tag not in VOID and not m[5].rstrip().endswith("/"):
+        elif tag not in VOID and not attributes.rstrip().endswith("/"):
             if tag not in INLINE:
                 loose = SELF_CLOSING.get(tag, {"p"} if tag not in ("html", "body") else set())
                 at = nearest(loose, {"div", "section", "article", "main", "ul", "ol", "dl", "table", "blockquote", "body", "nav", "aside", "form", "header", "footer"})
@@ -142,28 +166,44 @@ def lines_of(page: str) -> list[tuple[str, bool, bool, bool]]:
                     pop_to(at)
             stack.append((tag, aside))
             state["aside"] += aside
-            state["article"] += tag in ("article", "main")
+            if tag in ("article", "main"):
+                if not state[tag]:  # an article inside another is part of it
+                    state["marks"] += 1
+                    state[f"{tag}_at"] = state["marks"]
+                state[tag] += 1
             state["links"] += tag == "a"
-    say(page[pos:] if not page[pos:].startswith("<") or page[pos : pos + 2].strip("<").isspace() else "")
+    say(_CUT.sub("", page[pos:]))
     flush()
     return out
 
 
+def sums_of(sizes: list[int]) -> list[int]:
+    """The text in the window that begins at each line."""
+    return [sum(sizes[i : i + WINDOW]) for i in range(len(sizes))]
+
+
 def main_text(page: str | None) -> str:
     lines = lines_of(page or "")
-    if any(inside and not aside and not linked for _, aside, inside, linked in lines):
-        return "\n".join(text for text, aside, inside, _ in lines if inside and not aside)
-    sizes = [0 if aside or linked else len(text) for text, aside, _, linked in lines]
+    sizes = [0 if aside or linked else len(text) for text, aside, _, _, linked in lines]
     if not any(sizes):
-        return ""
-    sums = [sum(sizes[i : i + WINDOW]) for i in range(len(sizes))]
+        # Nothing but links: a marked article keeps them, elsewhere they are menus.
+        return "\n".join(text for text, aside, article, main, _ in lines if (article or main) and not aside)
+    for mark in (2, 3):  # articles, then mains
+        marks = [line[mark] for line in lines]
+        if any(marks):
+            peaks = {at: max(sums_of([size for size, own in zip(sizes, marks) if own == at])) for at in set(marks)}
+            best = max(peak for at, peak in peaks.items() if at)
+            surge = min(SURGE, best / 2)
+            if best and not (best < SURGE and peaks.get(0, 0) > OUTWEIGHS * best):
+                return "\n".join(line[0] for line, at in zip(lines, marks) if at and peaks[at] > surge and not line[1])
+    sums = sums_of(sizes)
     surge = min(SURGE, max(sums) / 2)
     start = next(i for i, total in enumerate(sums) if total > surge)
     start = next(i for i in range(start, len(sizes)) if sizes[i])
     dive = max(i for i, size in enumerate(sizes) if size)
     kept: list[str] = []
     run: list[str] = []  # of link lines
-    for (text, aside, _, _), size in zip(lines[start : dive + 1], sizes[start : dive + 1]):
+    for (text, aside, *_), size in zip(lines[start : dive + 1], sizes[start : dive + 1]):
         if size:
             kept += [*(run if len(run) < WINDOW else []), text]
             run = []
@@ -183,4 +223,5 @@ def extract(pages: DataFrame) -> DataFrame:
                 ["page_id", "url", "text", "n_chars"],
             )
 
+    ship(pages.sparkSession)
     return pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), F.col("html").cast("string")).mapInArrow(run, OUT)

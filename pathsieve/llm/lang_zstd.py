@@ -24,6 +24,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathsieve.session import ship
+
 DICT_BYTES, SAMPLE_DOCS, BLOCK_BYTES, LEVEL, MARGIN = 110_000, 600, 4096, 3, 0.01
 #: Texts shorter than this are compressed again at a level that finds shorter matches.
 SHORT_BYTES, SHORT_LEVEL = 600, 12
@@ -40,7 +42,7 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, dict_bytes: int = DIC
     counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not counts:
         return {}
-    spark = docs.sparkSession
+    spark = ship(docs.sparkSession)
     parts = spark.createDataFrame([(k, min(1.0, sample_docs / n)) for k, n in counts.items()], "lang string, part double")
     key = F.xxhash64("doc_id", F.lit("dictionary"))
     drawn = rows.join(F.broadcast(parts), "lang").where(F.pmod(key, F.lit(1 << 30)) < F.col("part") * (1 << 30))
@@ -145,7 +147,7 @@ class Classifier:
 
 def identify(docs: DataFrame, dictionaries: dict[str, bytes]) -> DataFrame:
     """Per row: doc_id, lang_pred, score, margin, accepted."""
-    sent = docs.sparkSession.sparkContext.broadcast((dictionaries, allowances(dictionaries)))
+    sent = ship(docs.sparkSession).sparkContext.broadcast((dictionaries, allowances(dictionaries)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         classifier = Classifier(*sent.value)

@@ -1,7 +1,7 @@
 """Chat formatting by linking quotations to the messages they quote.
 
 A line's quote level is the number of ``>`` signs it begins with. Runs of lines of one level are passages; a passage,
-each of its paragraphs (runs of non-blank lines) and each of its lines are normalised (lower case, white space collapsed)
+each of its paragraphs (runs of non-blank lines) and each of its lines are normalised (case folded, white space collapsed)
 and hashed, so that whole, partial and re-wrapped quotations meet what they quote. The same is done with what a message
 itself says. The original of a hash is the earliest message of the conversation that says it, so each hash has one
 row however often it is repeated, and quotes meet originals by one equality join. A message answers the earlier
@@ -9,11 +9,13 @@ message from which most of its shallowest linked quotation is taken (by characte
 counted again; the later message on a tie). ``n_linked`` counts all linked units.
 
 Every message comes back without its quotes and without the line that introduces them, with the turn it
-answers and the turn that began its thread; ordered by (conv_id, thread_turn, turn) a conversation reads in reply order,
-as an answer's turn is always later than its parent's. Messages without a linked quotation begin a thread.
+answers, the turn that began its thread, and the turns from there to itself (``reply_path``). Ordered by conv_id and reply_path
+(``ordered``) a conversation reads in reply order: an answer stands behind its parent and behind the earlier answers to it with all that
+they led to. Messages without a linked quotation begin a thread. A path is as long as its chain of answers is deep.
 
 Null or empty texts give empty messages; null conversation ids form one conversation; a null turn is never an
-original or an answer. Repeated rows come back each. No step gathers a conversation or a repeated line in one task.
+original or an answer. Repeated rows come back each; an empty table gives no rows; further columns are ignored. No step
+gathers a conversation or a repeated line in one task.
 """
 
 from __future__ import annotations
@@ -28,8 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from pathsieve.llm.components import components
 from pathsieve.scratch import Scratch
+from pathsieve.session import ship
 
 _LEVEL = re.compile(r"\s*((?:>[ \t]*)+)(.*)", re.S)
 _INTRO = re.compile(r"\b(wrote|writes|said|says|schrieb|écrit|escribió)\s*:\s*$", re.I)
@@ -39,7 +41,7 @@ PARSED = f"own string, says array<{UNIT}>, quotes array<{QUOTE}>, n_quotes int"
 
 
 def _hash(text: str) -> tuple[bytes, int]:
-    plain = " ".join(text.lower().split())
+    plain = " ".join(text.casefold().split())
     return hashlib.blake2b(plain.encode("utf-8", "replace"), digest_size=16).digest(), len(plain)
 
 
@@ -107,8 +109,8 @@ def _parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def link(messages: DataFrame) -> DataFrame:
-    """Per row of ``messages``: conv_id, turn, role, text, parent_turn, thread_turn, n_quotes, n_linked."""
-    scratch = Scratch(messages.sparkSession, "threads")
+    """Per row of ``messages``: conv_id, turn, role, text, parent_turn, thread_turn, reply_path, n_quotes, n_linked."""
+    scratch = Scratch(ship(messages.sparkSession), "threads")
     cols = messages.select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), F.col("role").cast("string"), F.col("text").cast("string"))
     parsed = scratch.keep(cols.mapInArrow(_parsed, f"conv_id long, turn long, role string, {PARSED}"))
     # A null conversation id is one conversation: keys are compared with the null replaced and its flag beside it.
@@ -127,12 +129,28 @@ def link(messages: DataFrame) -> DataFrame:
         F.max(F.struct((-F.col("level")).alias("near"), "chars", "origin"))["origin"].alias("parent_turn"), F.sum("n").alias("n_linked")
     )
     chosen = scratch.keep(chosen)
-    node = lambda turn: F.struct(F.col("conv.none").alias("none"), F.col("conv.id").alias("id"), F.col(turn).alias("turn"))
-    roots = components(chosen.select(node("turn").alias("a"), node("parent_turn").alias("b")), scratch)
-    roots = roots.select(F.struct("node.none", "node.id").alias("conv"), F.col("node.turn").alias("turn"), F.col("root.turn").alias("thread_turn"))
-    answers = chosen.join(roots, ["conv", "turn"])
+    answers = chosen.join(_upwards(chosen.select("conv", "turn", "parent_turn"), scratch), ["conv", "turn"])
     out = keyed.join(answers.hint("merge"), ["conv", "turn"], "left")
     return out.select(
         "conv_id", "turn", "role", F.col("own").alias("text"), "parent_turn", F.coalesce("thread_turn", "turn").alias("thread_turn"),
-        "n_quotes", F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"),
+        F.coalesce("reply_path", F.array("turn")).alias("reply_path"), "n_quotes", F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"),
     )
+
+
+def _upwards(answers: DataFrame, scratch: Scratch) -> DataFrame:
+    """conv, turn, thread_turn, reply_path of every answer; each round doubles the part of its way up that a row knows."""
+    now = scratch.keep(answers.select("conv", "turn", F.col("parent_turn").alias("up"), F.array("turn").alias("tail")))
+    while True:
+        above = now.select("conv", F.col("turn").alias("up"), F.col("up").alias("next"), F.col("tail").alias("head"))
+        met = now.join(above.hint("merge"), ["conv", "up"], "left")
+        now = scratch.keep(met.select(
+            "conv", "turn", F.coalesce("next", "up").alias("up"), F.when(F.col("next").isNotNull(), F.concat("head", "tail")).otherwise(F.col("tail")).alias("tail"),
+            F.col("next").isNotNull().alias("moved")))
+        if not now.where("moved").take(1):
+            return now.select("conv", "turn", F.col("up").alias("thread_turn"), F.concat(F.array("up"), "tail").alias("reply_path"))
+        now = now.drop("moved")
+
+
+def ordered(linked: DataFrame) -> DataFrame:
+    """The messages of ``link`` in reply order, conversation by conversation; partitions are ranges, so none is gathered."""
+    return linked.orderBy("conv_id", "reply_path", "turn")

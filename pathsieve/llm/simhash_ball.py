@@ -13,8 +13,8 @@ A text is A-Z lower-cased, cut into words at ASCII white space and shingled into
 whole sequence); bit k of the fingerprint is set if more than half of the shingles' XXH64 (seed 42) have it set.
 Null and empty texts and those of white space alone have fingerprint zero and are linked like any other.
 Repeated rows and equal fingerprints are one node of the graph; a null ``doc_id`` gets a row and is never the least
-of a component that has other ids. An empty table gives no rows; further columns are ignored by ``near_duplicates`` and kept by
-``keep_first``.
+of a component that has other ids. An empty table gives no rows; further columns are ignored. The pipeline's stage is
+``simhash_texts``, which asks for similar shingle sets instead of near fingerprints.
 """
 
 from __future__ import annotations
@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from pathsieve.llm.components import components
 from pathsieve.scratch import Scratch
+from pathsieve.session import ship
 
 SHINGLE_WORDS, SEED, RADIUS = 4, 42, 4
 #: At a point with at most CROWD fingerprints all pairs are verified. In a crowd, members gather round a leader; up to
@@ -39,11 +40,11 @@ CROWD, APART = 24, 512
 BLOCK = 1 << 15
 
 
-def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
-    """The unsigned 64-bit fingerprint of a whole text."""
+def shingle_hashes(text: str | None, words: int) -> np.ndarray:
+    """XXH64 of every shingle of a whole text, in order and with repeats."""
     parts = (text or "").encode("utf-8", "replace").lower().split()
     if not parts:
-        return 0
+        return np.zeros(0, np.uint64)
     digest = xxhash.xxh64_intdigest
     n = max(1, len(parts) - words + 1)
     joined, ends, at = b" ".join(parts), [], -1
@@ -52,10 +53,18 @@ def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
         ends.append(at)
     starts = [0, *(e + 1 for e in ends[: n - 1])]
     last = ends[min(words, len(parts)) - 1 :]
+    return np.fromiter((digest(joined[s:e], SEED) for s, e in zip(starts, last)), np.uint64, n)
+
+
+def fingerprint(text: str | None, words: int = SHINGLE_WORDS) -> int:
+    """The unsigned 64-bit fingerprint of a whole text."""
+    hashes = shingle_hashes(text, words).astype(">u8")
+    n = len(hashes)
+    if not n:
+        return 0
     ones = np.zeros(64, np.int64)
     for lo in range(0, n, BLOCK):
-        hashes = np.array([digest(joined[s:e], SEED) for s, e in zip(starts[lo : lo + BLOCK], last[lo : lo + BLOCK])], ">u8")
-        bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1)
+        bits = np.unpackbits(hashes[lo : lo + BLOCK].view(np.uint8).reshape(-1, 8), axis=1)
         ones += bits.sum(axis=0, dtype=np.int32)
     return int.from_bytes(np.packbits(ones * 2 > n).tobytes(), "big")
 
@@ -69,6 +78,7 @@ def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """doc_id, fp (the fingerprint's 64 bits as a signed long)."""
+    ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(_fingerprints, "doc_id long, fp long")
 
 
@@ -176,18 +186,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     fps = scratch.keep(each.groupBy("fp").agg(F.min("doc_id").alias("first")))
     roots = _roots(fps.select("fp"), scratch)
     named = fps.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    least = named.groupBy("root").agg(F.min("first").alias("component_id"))
+    # The least ids are a table of their own, so that a giant component's partition can be split in the join.
+    least = scratch.keep(named.groupBy("root").agg(F.min("first").alias("component_id")))
     classes = named.select("fp", "root").join(least.hint("merge"), "root").select("fp", "component_id")
     return each.join(classes.hint("merge"), "fp").select(
         "doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id"
     )
-
-
-def keep_first(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` with one document of each component left (the least doc_id), all columns kept.
-
-    Rows repeated under that id stay as they were given.
-    """
-    found = near_duplicates(docs)
-    gone = found.where("doc_id > component_id").select(F.col("doc_id").alias("__id")).distinct()
-    return docs.join(gone.hint("merge"), docs["doc_id"] == F.col("__id"), "left_anti")

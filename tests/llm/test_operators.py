@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pathsieve.llm import (
-    byte_bpe, digest_index, entry, html_blocks, lang_zstd, multiset_hash, quality_crf, quote_threads, secret_ownership, simhash_ball, source_mix,
+    byte_bpe, digest_index, entry, html_blocks, lang_zstd, multiset_hash, quality_crf, quote_threads, secret_ownership, simhash_ball, simhash_texts, source_mix,
 )
 from pathsieve.llm.components import components
 from pathsieve.scratch import Scratch
@@ -63,7 +63,21 @@ def test_quality_held_out(spark, docs, sf):
     assert sum(r.predicted == r.quality for r in got) >= 0.97 * len(got)
     assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) for r in got)
     untrained = quality_crf.train(docs.where("false"), labels)
-    assert quality_crf.score_texts(untrained, ["some text", "", None]) == [(0.5, 1, 0), (0.0, 1, 0), (0.0, 1, 0)]
+    assert quality_crf.score_texts(untrained, ["some text", "", None]) == [(0.5, 1, 0)] * 3
+
+
+def test_quality_lines_differ(spark):
+    """Lines are labelled by what they look like, not by their document: many documents hold both kinds, and the chain learned the changes."""
+    docs = entry.table(spark, "/root/testdata/sf0.01", "documents")
+    chain = quality_crf.train(docs.where(~entry.is_held_out()), entry.table(spark, "/root/testdata/sf0.01", "labels"))
+    got = [r for r in quality_crf.score(docs, chain).collect() if r.n_lines > 1]
+    assert sum(0 < r.n_bad_lines < r.n_lines for r in got) > 0.02 * len(got)
+    assert np.isfinite(chain.transition).all() and abs(chain.transition[0, 1]) > 0.05 and abs(chain.transition[1, 0]) > 0.05
+    good, junk = "A plain sentence about the weather, as people write it.\n" * 6, "$$$ CLICK >>> 777 ### @@@ !!! | | |\n" * 2
+    parts = [quality_crf.document_features(t) for t in [good * 2] * 10 + [junk * 6] * 10]
+    own = quality_crf.fit([f for f, _ in parts], [1] * 10 + [0] * 10, [n for _, n in parts])
+    (score, lines, bad), = quality_crf.score_texts(own, [(good + junk + good).rstrip("\n")])
+    assert lines == 14 and 1 <= bad <= 4 and score > 0.5
 
 
 def test_quality_edges(odd, none):
@@ -146,11 +160,52 @@ def test_near_duplicates(spark, odd, monkeypatch, crowd):
             assert (r.fingerprint, r.component_id) == (f"{prints[r.doc_id]:016x}", classes[r.doc_id])
 
 
-def test_keep_first(spark, odd, none):
-    kept = simhash_ball.keep_first(odd)
-    assert kept.columns == odd.columns and simhash_ball.near_duplicates(none).count() == 0 == simhash_ball.keep_first(none).count()
-    _, classes = brute_classes([(r.doc_id, r.text) for r in odd.collect()])
-    assert {r.doc_id for r in kept.collect()} - {None} == set(classes.values())
+def alike_classes(rows, words=5, similarity=0.8):
+    """doc_id -> least id of its class, and the linked pairs, by comparing all shingle sets that share a shingle."""
+    sets = {i: frozenset(" ".join(w[k : k + words]) for k in range(max(1, len(w) - words + 1))) if (w := re.findall(r"[^\x20\x09-\x0D]+", (t or "").translate({c: c + 32 for c in range(65, 91)}))) else frozenset()
+            for i, t in rows if i is not None}
+    held = defaultdict(set)
+    for i, s in sets.items():
+        for x in s or {None}:
+            held[x].add(i)
+    links = {(a, b) for group in held.values() for a in group for b in group if a < b and len(sets[a] & sets[b]) >= similarity * len(sets[a] | sets[b]) - 1e-9}
+    parent = {i: i for i in sets}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in links:
+        a, b = find(a), find(b)
+        parent[max(a, b)] = min(a, b)
+    return {i: find(i) for i in sets}, links
+
+
+def test_alike_texts(spark, odd, none, monkeypatch):
+    """Families of edited copies, a crowd among them: no wrong link, and all but a few in a thousand of those that exist."""
+    rng = np.random.default_rng(11)
+    words = [f"w{k}" for k in range(4000)]
+    rows = [(r.doc_id, r.text) for r in odd.collect() if r.doc_id is not None]
+    rows = list({i: (i, t) for i, t in rows}.values())
+    for family, size in enumerate([2] * 60 + [40, 90]):
+        base = list(rng.choice(words, 300))
+        for k in range(size):
+            own = list(base)
+            for at in rng.integers(0, 300, int(rng.integers(0, 9))):
+                own[at] = str(rng.choice(words))
+            rows.append((1000 + 100 * family + k, " ".join(own)))
+    rows += [(90_000 + k, f"same opening words stand here {k} " + " ".join(rng.choice(words, 80))) for k in range(60)]
+    want, links = alike_classes(rows)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(simhash_texts, "CROWD", 10)
+    got = {r.doc_id: r.component_id for r in simhash_texts.near_duplicates(df).collect()}
+    assert set(got) == set(want) and all(want[got[i]] == want[i] for i in got)
+    assert sum(got[a] != got[b] for a, b in links) <= 0.003 * len(links), len(links)
+    kept = simhash_texts.keep_first(odd)
+    assert kept.columns == odd.columns and simhash_texts.near_duplicates(none).count() == 0
+    classes, _ = alike_classes([(r.doc_id, r.text) for r in odd.collect()])
+    assert {r.doc_id for r in kept.collect()} - {None} == set(classes.values()) and kept.where("doc_id IS NULL").count() == 1
 
 
 # -- 3 ------------------------------------------------------------------------------------------------------------
@@ -183,6 +238,42 @@ def test_quotes_in_parts(spark):
     assert (got[2, 2].parent_turn, got[3, 1].parent_turn, got[4, 1].parent_turn, got[4, 1].n_linked) == (1, 0, 0, 1)
 
 
+def test_quotes_built_from_turns(spark, sf):
+    """Messages that quote given turns of their conversation, against a search through all earlier messages."""
+    rng = np.random.default_rng(7)
+    given = defaultdict(list)
+    for r in entry.table(spark, sf, "conversations").orderBy("conv_id", "turn").collect():
+        if (r.text or "").strip():
+            given[r.conv_id].append(" ".join(r.text.split()))
+    rows, want = [], {}
+    for conv, texts in sorted(given.items())[:40]:
+        says = []
+        for turn, text in enumerate(texts * 2):
+            own = f"{text} again {turn}"
+            parent = int(rng.integers(0, turn)) if turn and rng.random() < 0.7 else None
+            quoted = "" if parent is None else "He wrote:\n> " + says[parent].upper() + "\n>> nobody said this\n\n"
+            rows.append((conv, turn, "user", quoted + own))
+            says.append(own)
+            want[conv, turn] = (parent, own)
+    got = quote_threads.link(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).persist()
+    assert got.count() == len(rows)
+    for r in got.collect():
+        parent, own = want[r.conv_id, r.turn]
+        path = [r.turn]
+        while want[r.conv_id, path[0]][0] is not None:
+            path.insert(0, want[r.conv_id, path[0]][0])
+        assert (r.parent_turn, r.text, r.reply_path, r.thread_turn) == (parent, own, path, path[0])
+    seen = [(r.conv_id, r.reply_path) for r in quote_threads.ordered(got).collect()]
+    assert seen == sorted(seen)
+
+
+def test_quotes_edges(spark, none):
+    odd = spark.createDataFrame([(1, 0, None, "a", 5, "k"), (1, 0, None, "a", 5, "k"), (1, 1, "user", "> a\n" + "b " * 100_000, None, ""), (None, None, None, None, None, None)], "conv_id long, turn long, role string, text string, own int, conv string")
+    by = {(r.conv_id, r.turn): r for r in quote_threads.link(odd).collect()}
+    assert quote_threads.link(odd).count() == 4 and by[1, 1].parent_turn == 0 and len(by[1, 1].text) > 190_000 and by[None, None].text == ""
+    assert quote_threads.link(odd.where("false")).count() == 0
+
+
 # -- 4 ------------------------------------------------------------------------------------------------------------
 
 
@@ -216,6 +307,15 @@ def test_language_unequal(spark):
     assert [r.lang_pred for r in got if r.doc_id == 9_100_000] == ["fi"]
 
 
+def test_language_single(spark):
+    """One language only, and languages that have long documents only."""
+    long = "la casa es grande y el perro duerme en la cocina mientras llueve " * 900
+    docs = spark.createDataFrame([(1, long, "es"), (2, long[7:], "es")], "doc_id long, text string, lang string")
+    dictionaries = lang_zstd.train(docs)
+    assert list(dictionaries) == ["es"]
+    assert {(r.lang_pred, r.accepted) for r in lang_zstd.identify(docs, dictionaries).collect()} == {("es", True)}
+
+
 # -- 5 ------------------------------------------------------------------------------------------------------------
 
 
@@ -268,6 +368,47 @@ def test_html_whole():
         assert html_blocks.main_text(f"<body><div {attribute}><p>{text}</p></div><p>{end}</p>") == end, attribute
 
 
+def test_html_distribution_decides():
+    """Which marked articles are text, and whether the marks mean anything, is read off the distribution."""
+    text = "word " * 40
+    card = "<article class='card'><h3>Other story</h3><p>Short teaser</p></article>"
+    story = f"<article><h1>Head</h1><p>{text}</p><p>End.</p></article>"
+    want = f"Head\n{text.strip()}\nEnd."
+    assert html_blocks.main_text(f"<body>{card}{story}{card * 3}</body>") == want
+    assert html_blocks.main_text(f"<main><h2>Today</h2>{story}{card}</main>") == want
+    long = f"<div><p>{text}</p><p>{text}</p><p>{text}</p></div>"
+    assert html_blocks.main_text(f"<article><p>Hi</p></article>{long}").endswith("\n".join([text.strip()] * 3))
+    assert html_blocks.main_text("<article><p>Short.</p></article><p>and a stray line</p>") == "Short."
+    assert html_blocks.main_text(f"<main><h1>T</h1><p>{text}</p></main><p>{text}</p>") == f"T\n{text.strip()}"
+
+
+def test_html_broken():
+    """Unclosed quotes, text that begins with a sign, class words that only look like adverts, and linear time."""
+    import time
+
+    text = "word " * 40
+    assert html_blocks.main_text(f'<p>{text}<a href="x>link</a> more</p><p>tail <a href="y">z</a></p>') == f"{text}link more\ntail z"
+    assert html_blocks.main_text("<p>less is <3 forever and more") == "less is <3 forever and more"
+    assert html_blocks.main_text(f"<p>{text}</p><a hre") == text.strip()
+    assert html_blocks.main_text(f"<p title='a < b > c'>{text}</p>") == text.strip()
+    for name in ("product-ad-free", "notice-of-award", "with-sidebar", "post", "adroit", "shared-values"):
+        assert html_blocks.main_text(f"<div class='{name}'><p>{text}</p></div>") == text.strip(), name
+    for name in ("ad", "ad-slot", "cookieBanner", "post-comments", "comment-12", "site_footer", "x ads", "nav-bar", "newsletter-box"):
+        assert html_blocks.main_text(f"<div class='{name}'><p>{text}</p></div><p>{text}end</p>") == f"{text}end", name
+    began = time.perf_counter()
+    for bad in ('<a "', "<a '", "<!--", "<![CDATA[", "</p", "<", '<a b="\n'):
+        assert isinstance(html_blocks.main_text(bad * 250_000), str)
+    assert time.perf_counter() - began < 30
+
+
+def test_html_rows(spark):
+    rows = [(1, "u", "<p>same</p>", 7, "t"), (1, "u", "<p>same</p>", 7, "t"), (None, None, None, None, None), (2, "v", "", 0, "")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, n_chars int, text string")
+    got = html_blocks.extract(pages)
+    assert sorted(map(tuple, got.collect()), key=str) == sorted([(1, "u", "same", 4)] * 2 + [(None, None, "", 0), (2, "v", "", 0)], key=str)
+    assert html_blocks.extract(pages.where("false")).count() == 0
+
+
 def test_html_pages(spark, sf):
     pages = {r.page_id: r for r in entry.table(spark, sf, "pages").collect()}
     for r in entry.op6_html_blocks(spark, sf).collect():
@@ -301,6 +442,19 @@ def test_secrets(spark, none):
     assert secret_ownership.find_secrets(none.select("doc_id", "text", "lang", "source")).count() == 0
 
 
+def test_ownership_counts(spark):
+    """Repositories and owners counted apart: a value in many repositories of one owner is that owner's."""
+    a, b, c = (f"AKIA{x * 16}" for x in "ABC")
+    rows = [(1, a, "r1", "ann"), (2, a, "r2", "ann"), (3, a, "r3", "ann"), (4, b, "r1", "ann"), (5, b, "r4", "bob"), (6, b, "r5", "cat"), (7, c, "r4", "bob"), (8, c, "r1", None), (8, c, "r1", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, path string, owner_id string").withColumn("owner", F.lit("clash")).withColumn("spans", F.lit(1))
+    found = secret_ownership.scan(df, "owner_id", "path").select("owner", "repository", F.explode("base").alias("span"))
+    per = secret_ownership.ownership(found.select(F.col("span.value").alias("value_hash"), "owner", "repository"))
+    got = {r.value_hash: (r.n_repositories, r.n_owners, r.n_places, r.verdict) for r in per.collect()}
+    assert got == {a: (3, 1, 3, "live"), b: (3, 3, 3, "example"), c: (2, 2, 3, "undecided")}
+    by = {r.doc_id: r for r in secret_ownership.find_secrets(df, "owner_id", "path").collect()}
+    assert by[1].n_live == 1 and by[5].n_example == 1 and by[7].n_live == by[7].n_example == 0
+
+
 # -- 8 ------------------------------------------------------------------------------------------------------------
 
 
@@ -338,6 +492,79 @@ def test_multiset_hash(spark, odd, none):
     assert multiset_hash.edited(none).count() == 0
 
 
+def brute_print(text):
+    """The lanes by definition: SHA-512 words of paragraphs, and signs of two hashes of clauses."""
+    import struct
+
+    import xxhash
+
+    strong, signs = [0] * 16, [0] * 128
+    for p in (text or "").split("\n"):
+        if p.strip(" "):
+            strong = [(a + b) % 2**32 for a, b in zip(strong, struct.unpack(">16I", hashlib.sha512(p.encode()).digest()))]
+    clause = re.compile(multiset_hash.CLAUSE.replace(r"\z", r"\Z"))
+    for m in clause.finditer(text or ""):
+        if c := m[0].strip(" "):
+            first = xxhash.xxh64_intdigest(c.encode(), 42)
+            second = xxhash.xxh64_intdigest(struct.pack("<Q", first), 42)
+            for k, h in enumerate((first, second)):
+                for bit in range(64):
+                    signs[64 * k + bit] += 1 if h >> bit & 1 else -1
+    return strong, signs
+
+
+def test_prints_by_definition(spark, docs, odd):
+    both = docs.select("doc_id", "text").where("length(text) < 4000").limit(60).union(odd.select((F.col("doc_id") + 10_000).alias("doc_id"), "text"))
+    both = both.union(spark.createDataFrame([(20_000, "no\n" * 70_000)], "doc_id long, text string"))
+    rows = both.select("doc_id", "text", multiset_hash.vector("text").alias("v")).withColumn("w", F.lead("v").over(multiset_hash_order())).select(
+        "text", multiset_hash.as_hex("v").alias("shown"), "w", multiset_hash.likeness("v", "w").alias("near")).collect()
+    signs = {}
+    for r in rows:
+        strong, lanes = brute_print(r.text)
+        assert r.shown == "".join(f"{x % 2**32:08x}" for x in strong + lanes)
+    for r in rows:
+        if r.w is not None:
+            a = np.array(brute_print(r.text)[1], float)
+            b = np.array([x - 2**32 if x >= 2**31 else x for x in r.w.sketch], float)
+            norm = np.linalg.norm(a) * np.linalg.norm(b)
+            want = min(1.0, max(0.0, a @ b / norm)) if norm else 0.0
+            assert abs(r.near - want) < 1e-9 or r.near == 1.0
+
+
+def multiset_hash_order():
+    from pyspark.sql.window import Window
+
+    return Window.orderBy("doc_id")
+
+
+def test_ids_of_any_spacing(spark, monkeypatch):
+    """Clustered ids with far outliers, ids without number, repeated ids, and more cells than one window may order."""
+    monkeypatch.setattr(multiset_hash, "GROUP_ROWS", 5)
+    monkeypatch.setattr(multiset_hash, "MOST_CELLS", 3)
+    ids = [*range(60), 10**6, 10**15, -(10**15), -7, *range(5000, 5040, 3)]
+    df = spark.createDataFrame([(i, f"text {i}") for i in ids] + [(None, f"none {k}") for k in range(8)], "doc_id long, text string")
+    got = multiset_hash.with_next(df.withColumnRenamed("text", "body"), ["body"]).collect()
+    assert len(got) == len(ids) + 8
+    order = sorted(ids, reverse=True)
+    named = {r.body: r.next_body for r in got}
+    for a, b in zip(order, order[1:]):
+        assert named[f"text {a}"] == f"text {b}"
+    at, seen = named[f"text {order[-1]}"], set()
+    while at.startswith("none"):
+        seen.add(at)
+        at = named[at]
+    assert len(seen) == 8 and at == f"text {order[0]}"
+    twice = spark.createDataFrame([(1, "a"), (1, "b"), (1, "a")], "doc_id long, body string")
+    assert sorted(r.next_body for r in multiset_hash.with_next(twice, ["body"]).collect()) == ["a", "a", "b"]
+
+
+def test_front_insertion(spark, docs):
+    """What is put before a text without sentence ends changes its first clause only."""
+    one = docs.select(F.regexp_replace("text", r"[\n.!?]", " ").alias("a")).where("length(a) > 200").withColumn("b", F.concat(F.lit("zz"), F.col("a")))
+    near = one.select(multiset_hash.vector("a").alias("x"), multiset_hash.vector("b").alias("y")).select(multiset_hash.likeness("x", "y").alias("l"))
+    assert near.agg(F.percentile_approx("l", 0.5)).first()[0] > 0.9
+
+
 def test_edited(spark, docs, odd, monkeypatch):
     monkeypatch.setattr(multiset_hash, "GROUP_ROWS", 7)
     for df in (docs.select("doc_id", "text"), odd.select("doc_id", "text").dropDuplicates(["doc_id"])):
@@ -352,7 +579,7 @@ def test_edited(spark, docs, odd, monkeypatch):
             assert 0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1
     assert multiset_hash.edited(odd).count() == odd.count()
     far = multiset_hash.edited(docs).agg(F.avg("near_edited").alias("e"), F.avg("near_next").alias("n")).first()
-    assert far.e > 0.35 and far.n < 0.15
+    assert far.e > 0.4 and far.n < 0.1
 
 
 @pytest.mark.parametrize("copies", [40_000, 65_536])
@@ -385,14 +612,29 @@ def test_exact(spark, odd, none):
     assert kept.columns == odd.columns and sorted(r.doc_id for r in kept.collect()) == sorted(min(i for i in g if i is not None) for g in groups.values())
     more = spark.createDataFrame([(900, "one"), (901, "brand new"), (902, "brand  new")], "doc_id long, text string")
     assert [r.doc_id for r in digest_index.deduplicate(more, index, batch=1).collect()] == [901]
-    assert digest_index.deduplicate(more, index, batch=2).count() == 0
+    assert [r.doc_id for r in digest_index.deduplicate(more, index, batch=index.next_batch() - 1).collect()] == [901]  # a rerun
+    assert digest_index.deduplicate(more, index).count() == 0 == digest_index.deduplicate(odd, index).count()
     assert index.read().count() == len(groups) + 1
     assert digest_index.classify(none, digest_index.DigestIndex(spark)).count() == 0
+    in_parts = sorted(map(str, digest_index.classify(odd, digest_index.DigestIndex(spark), batches=3).collect()))
+    assert in_parts == sorted(map(str, got))
+    some = digest_index.digest_of("text").alias("digest")
+    first = digest_index.DigestIndex(spark)
+    first.merge(odd.select("doc_id", some), 1)
+    plan = first.read().select("digest")._jdf.queryExecution().executedPlan().toString()
+    joined = more.select("doc_id", some).hint("merge").join(first.read().select("digest"), "digest", "left_anti")._jdf.queryExecution().executedPlan().toString()
+    assert "Bucketed: true" in plan or "bucket" in plan.lower()
+    assert joined.count("hashpartitioning") == 1  # the batch alone is shuffled
+    first.drop()
+    assert not first.exists()
 
 
 def test_native_plans(spark, sf):
-    for f in (entry.op7_secret_ownership, entry.op9_multiset_hash, entry.op10_digest_index):
-        plan = f(spark, sf)._jdf.queryExecution().toString()
+    docs = entry.table(spark, sf, "documents")
+    exact = digest_index.classify(docs, digest_index.DigestIndex(spark))
+    rest = digest_index.deduplicate(docs, digest_index.DigestIndex(spark))
+    for df in (entry.op7_secret_ownership(spark, sf), entry.op9_multiset_hash(spark, sf), exact, rest):
+        plan = df._jdf.queryExecution().toString()
         assert not re.search("Python|Pandas|Arrow|CartesianProduct|NestedLoop", plan)
 
 
@@ -419,11 +661,18 @@ def test_pipeline(spark, sf):
         first.setdefault(re.sub(r"[\x20\x09-\x0D]+", " ", texts[i]), i)
     assert exact == set(first.values())
     near = {r.doc_id for r in steps["near_dedup"].collect()}
-    assert near == set(brute_classes([(i, texts[i]) for i in exact])[1].values())
+    assert near == set(alike_classes([(i, texts[i]) for i in exact])[0].values())
     ranks, pattern = entry.ranks()
     codec = byte_bpe.Codec(ranks, pattern)
     mixed = Counter(r.doc_id for r in steps["mix"].collect())
     assert set(mixed) <= near and max(mixed.values()) <= 2
+    empty = docs.where("false")
+    for name, stage in corpus_pipeline.STAGES[1:]:
+        empty = stage(spark, empty, sf)
+        assert empty.count() == 0, name
+    odd_rows = docs.limit(3).union(docs.limit(1).withColumn("doc_id", F.lit(None).cast("long")).withColumn("text", F.lit(None).cast("string"))).withColumn("rate", F.lit(1.5))
+    for name, stage in corpus_pipeline.STAGES[1:]:
+        odd_rows = scratch.keep(stage(spark, odd_rows, sf))
     final = steps["encode"].collect()
     assert Counter(r.doc_id for r in final) == mixed
     assert all(codec.decode(np.array(r.ids, "<u4").tobytes()).decode() == texts[r.doc_id] for r in final)
