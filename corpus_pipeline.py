@@ -2,14 +2,16 @@
 
 Quality classification, exact deduplication, near-duplicate removal, mixing to target weights, byte-level BPE. Every
 stage takes (spark, docs, sf_dir) and works on all that its predecessor kept; all but the last return the columns of
-``documents``. Mixing may repeat a document, so ids may repeat from there on.
+``documents``. Mixing may repeat a document, so ids may repeat from there on. Null and empty texts score as the line
+model says and go on as documents without words; an empty table gives an empty result; rows without an id are scored, mixed
+and encoded like others and never removed as near copies; further columns of ``documents`` stay until the last stage.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pathsieve.llm import byte_bpe, digest_index, entry, quality_crf, simhash_ball, source_mix
+from pathsieve.llm import byte_bpe, digest_index, entry, quality_crf, simhash_texts, source_mix
 from pathsieve.scratch import Scratch
 
 
@@ -20,15 +22,17 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each text stays, texts being equal but for the length of their white space; the index is this run's own."""
     return digest_index.deduplicate(docs, digest_index.DigestIndex(spark))
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """By op2's contract (four words, at most 4 of 64 bits), stricter than five words and similarity 0.8: see the README."""
-    return simhash_ball.keep_first(docs)
+    """One document of each group of texts whose five-word shingles are similar at 0.8 or more stays."""
+    return simhash_texts.keep_first(docs)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every row as often as its source's rate says: none, one or two times."""
     return source_mix.mix(docs)
 
 
