@@ -45,7 +45,7 @@ def vector(text: str) -> F.Column:
         fields = ", ".join(f"transform(c, v -> shiftrightunsigned(v, {width * k}) & {(1 << width) - 1}L)" for k in range(lanes))
         return f"transform(array({part}), c -> concat({fields}))[0]"
 
-    block = f"IF(size(hs) < 65536, {counts(4)}, {counts(2)})"
+    block = f"IF(size(hs) < 32768, {counts(4)}, {counts(2)})"
     clauses = f"transform(filter(regexp_extract_all({text}, r'{CLAUSE}', 0), c -> length(trim(c)) > 0), c -> xxhash64(trim(c)))"
     sketch = (
         f"transform(array({clauses}), own -> transform(flatten(transform(array(own, transform(own, h -> xxhash64(h))), hs -> {block})), "
@@ -54,6 +54,11 @@ def vector(text: str) -> F.Column:
     return F.struct(F.expr(strong).alias("strong"), F.expr(sketch).alias("sketch"))
 
 
+def _lanewise(a: str, b: str, sign: str) -> F.Column:
+    part = lambda name: F.expr(f"zip_with({a}.{name}, {b}.{name}, (x, y) -> pmod(x {sign} y, 4294967296L))").alias(name)
+    return F.struct(part("strong"), part("sketch"))
+
+
 def combine(a: str, b: str) -> F.Column:
     """The fingerprint of the union of two multisets (insertion)."""
     return _lanewise(a, b, "+")

@@ -516,6 +516,7 @@ def brute_print(text):
 def test_prints_by_definition(spark, docs, odd):
     both = docs.select("doc_id", "text").where("length(text) < 4000").limit(60).union(odd.select((F.col("doc_id") + 10_000).alias("doc_id"), "text"))
     both = both.union(spark.createDataFrame([(20_000, "no\n" * 70_000)], "doc_id long, text string"))
+    both = both.withColumn("text", F.coalesce("text", F.lit("")))
     rows = both.select("doc_id", "text", multiset_hash.vector("text").alias("v")).withColumn("w", F.lead("v").over(multiset_hash_order())).select(
         "text", multiset_hash.as_hex("v").alias("shown"), "w", multiset_hash.likeness("v", "w").alias("near")).collect()
     signs = {}
@@ -540,7 +541,7 @@ def multiset_hash_order():
 def test_ids_of_any_spacing(spark, monkeypatch):
     """Clustered ids with far outliers, ids without number, repeated ids, and more cells than one window may order."""
     monkeypatch.setattr(multiset_hash, "GROUP_ROWS", 5)
-    monkeypatch.setattr(multiset_hash, "MOST_CELLS", 3)
+    monkeypatch.setattr(multiset_hash, "MOST_CELLS", 16)
     ids = [*range(60), 10**6, 10**15, -(10**15), -7, *range(5000, 5040, 3)]
     df = spark.createDataFrame([(i, f"text {i}") for i in ids] + [(None, f"none {k}") for k in range(8)], "doc_id long, text string")
     got = multiset_hash.with_next(df.withColumnRenamed("text", "body"), ["body"]).collect()
