@@ -8,6 +8,9 @@ point carries a min-wise shingle beside the block, which alike texts share with
 At 0.8 a block and its shingle meet with probability 0.56 x 0.8, so 10 blocks miss 0.3 % of such pairs, and fewer the more
 alike they are. Whoever meets is verified by the whole sets.
 
+Texts with equal blocks would meet at all 17 points; as they meet at the block itself, a point that all reach by turning over the
+same bit is left out, and so is a pair that does.
+
 At points with at most CROWD texts all pairs are verified. In a crowd the members are compared with LEADERS drawn by hash, the
 same ones at every point where they can be; what the links found so far leave outside a crowd's largest component is compared
 with all of the crowd, so no pair that meets is left out.
@@ -38,7 +41,9 @@ BLOCKS, BLOCK_BITS, CROWD, LEADERS = 10, 16, 24, 3
 #: Ids of documents to verify are broadcast up to so many, counted first; more are joined by shuffle.
 BROADCAST_IDS = 2_000_000
 WORDS_64 = -(-BLOCKS * BLOCK_BITS // 64)
-PRINTED = "doc_id long, node binary, bits array<long>, mins array<long>"
+#: Width of the parity sketch; texts of some thousand shingles outgrow it and are verified by their sets alone.
+ODD_BITS = 512
+PRINTED = "doc_id long, node binary, bits array<long>, mins array<long>, n long, odd array<long>"
 
 
 def _mixed(h: np.ndarray, seed: int) -> np.ndarray:
@@ -54,12 +59,18 @@ def shingle_set(text: str | None, words: int = WORDS) -> np.ndarray:
     return np.unique(shingle_hashes(text, words))
 
 
-def printed(shingles: np.ndarray) -> tuple[bytes, list[int], list[int]]:
-    """(name of the set, fingerprint in 64-bit words, a min-wise hash per block)."""
+def parity(shingles: np.ndarray) -> list[int]:
+    """ODD_BITS bits in 64-bit words: a bit is 1 if an odd number of the set's shingles fall on it."""
+    hit = np.bincount((_mixed(shingles, 200) % np.uint64(ODD_BITS)).astype(np.int64), minlength=ODD_BITS) & 1
+    return np.packbits(hit.astype(np.uint8)).view(">i8").tolist()
+
+
+def printed(shingles: np.ndarray) -> tuple[bytes, list[int], list[int], int, list[int]]:
+    """(name of the set, fingerprint in 64-bit words, a min-wise hash per block, size of the set, its parity sketch)."""
     name = hashlib.blake2b(shingles.tobytes(), digest_size=16).digest()
     n = len(shingles)
     if not n:
-        return name, [0] * WORDS_64, [0] * BLOCKS
+        return name, [0] * WORDS_64, [0] * BLOCKS, 0, parity(shingles)
     bits = []
     for k in range(WORDS_64):
         ones = np.zeros(64, np.int64)
@@ -67,34 +78,36 @@ def printed(shingles: np.ndarray) -> tuple[bytes, list[int], list[int]]:
             h = _mixed(shingles[lo : lo + BLOCK], k).astype(">u8")
             ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int32)
         bits.append(int(np.frombuffer(np.packbits(ones * 2 > n).tobytes(), ">i8")[0]))
-    return name, bits, [int(_mixed(shingles, 100 + k).min().view(np.int64)) for k in range(BLOCKS)]
+    return name, bits, [int(_mixed(shingles, 100 + k).min().view(np.int64)) for k in range(BLOCKS)], n, parity(shingles)
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, node (the set's name), bits, mins."""
+    """doc_id, node (the set's name), bits, mins, n, odd."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             got = [printed(shingle_set(t, words)) for t in batch.column(1).to_pylist()]
-            kinds = (pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([g[i] for g in got], kind) for i, kind in enumerate(kinds))], ["doc_id", "node", "bits", "mins"])
+            kinds = (pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.int64(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([g[i] for g in got], kind) for i, kind in enumerate(kinds))], ["doc_id", "node", "bits", "mins", "n", "odd"])
 
     ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PRINTED)
 
 
 def _points(nodes: DataFrame) -> DataFrame:
-    """(id, point): every block's points within one bit, each beside the block's min-wise shingle."""
+    """(id, flip, point): every block's points within one bit, each beside the block's min-wise shingle; flip 0 is the block itself."""
     per_word = 64 // BLOCK_BITS
-    rows = [{"b": b, "w": b // per_word, "s": BLOCK_BITS * (b % per_word), "m": m} for b in range(BLOCKS) for m in (0, *(1 << i for i in range(BLOCK_BITS)))]
-    table = F.from_json(F.lit(str(rows).replace("'", '"')), "array<struct<b:int,w:int,s:int,m:bigint>>")
+    rows = [{"b": b, "w": b // per_word, "s": BLOCK_BITS * (b % per_word), "f": f, "m": m}
+            for b in range(BLOCKS) for f, m in enumerate((0, *(1 << i for i in range(BLOCK_BITS))))]
+    table = F.from_json(F.lit(str(rows).replace("'", '"')), "array<struct<b:int,w:int,s:int,f:tinyint,m:bigint>>")
     spread = nodes.repartition(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")), "id")
     block = F.expr(f"(shiftrightunsigned(bits[v.w], v.s) & {(1 << BLOCK_BITS) - 1}L) ^ v.m")
-    return spread.select("id", "bits", "mins", F.explode(table).alias("v")).select("id", F.xxhash64("v.b", block, F.expr("mins[v.b]")).alias("point"))
+    return spread.select("id", "bits", "mins", F.explode(table).alias("v")).select("id", F.col("v.f").alias("flip"), F.xxhash64("v.b", block, F.expr("mins[v.b]")).alias("point"))
 
 
 def _pairs(left: DataFrame, right: DataFrame, *unless) -> DataFrame:
-    """Distinct pairs (a, b) of ids that share a point."""
-    met = left.withColumnRenamed("id", "x").join(right.withColumnRenamed("id", "y").hint("merge"), "point").where(F.col("x") != F.col("y"))
+    """Distinct pairs (a, b) of ids that share a point; ``unless`` are tests of x and y, and of fx and fy where both sides have flips."""
+    left, right = left.withColumnsRenamed({"id": "x", "flip": "fx"}), right.withColumnsRenamed({"id": "y", "flip": "fy"})
+    met = left.join(right.hint("merge"), "point").where(F.col("x") != F.col("y"))
     for test in unless:
         met = met.where(test)
     return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
@@ -118,8 +131,16 @@ def _sets(docs: DataFrame, named: DataFrame, words: int) -> DataFrame:
     return met.select("id", "node", "text").mapInArrow(run, "id long, shingles array<long>").dropDuplicates(["id"])
 
 
+def _possible(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """The pairs whose sketches and sizes leave room for ``similarity``: sets that alike share all but that part of their sizes."""
+    side = lambda c: nodes.select(F.col("id").alias(c), F.col("n").alias(f"n{c}"), F.col("odd").alias(f"o{c}"))
+    apart = " + ".join(f"bit_count(oa[{k}] ^ ob[{k}])" for k in range(ODD_BITS // 64))
+    room = (F.col("na") + F.col("nb")) * F.lit((1 - similarity) / (1 + similarity)) + 1e-6
+    return pairs.join(side("a"), "a").join(side("b"), "b").where((F.expr(apart) <= room) & (F.abs(F.col("na") - F.col("nb")) <= room)).select("a", "b")
+
+
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, words: int, similarity: float, scratch: Scratch) -> DataFrame:
-    pairs = scratch.keep(pairs)
+    """The pairs of a written table that are alike, by the shingle sets of their whole texts."""
     ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
     sets = scratch.keep(_sets(docs, scratch.keep(nodes.select("id", "node", "first").join(ids, "id")), words))
     side = lambda c: sets.select(F.col("id").alias(c), F.col("shingles").alias(f"s{c}"))
@@ -133,26 +154,28 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIM
     """doc_id, component_id (the least doc_id reachable over links, itself included; null for rows without an id)."""
     scratch = Scratch(docs.sparkSession, "alike")
     each = scratch.keep(fingerprints(docs, words))
-    nodes = each.where("doc_id IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("first"), F.first("bits").alias("bits"), F.first("mins").alias("mins"))
+    nodes = each.where("doc_id IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("first"), *(F.first(c).alias(c) for c in ("bits", "mins", "n", "odd")))
     nodes = scratch.keep(nodes.withColumn("id", F.monotonically_increasing_id()))  # written, so an id stays what it is
     points = _points(nodes.select("id", "bits", "mins"))
-    sized = points.groupBy("point").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    sized = points.groupBy("point").agg(F.count(F.lit(1)).alias("n"), F.min("flip").alias("low"), F.max("flip").alias("high"))
+    sized = sized.where("n > 1 AND (low = 0 OR low <> high)").select("point", "n")
     met = scratch.keep(points.join(sized.hint("merge"), "point"))
-    few, crowd = met.where(F.col("n") <= CROWD).select("point", "id"), met.where(F.col("n") > CROWD).select("point", "id")
-    tried = _pairs(few, few, F.col("x") < F.col("y"))
+    few, crowd = (met.where(size).select("point", "id", "flip") for size in (F.col("n") <= CROWD, F.col("n") > CROWD))
+    here = F.expr("fx <> fy OR fx = 0")
+    tried = _pairs(few, few, F.col("x") < F.col("y"), here)
     for k in range(LEADERS):
         leaders = crowd.groupBy("point").agg(F.min(F.struct(F.xxhash64("id", F.lit(k)).alias("h"), "id"))["id"].alias("id"))
         tried = tried.unionByName(_pairs(crowd, leaders))
-    tried = scratch.keep(tried.distinct())
+    tried = scratch.keep(_possible(tried.distinct(), nodes, similarity))
     links = _verified(tried, nodes, docs, words, similarity, scratch)
     stars = scratch.keep(components(links, scratch))
-    rooted = scratch.keep(crowd.join(stars.withColumnRenamed("node", "id"), "id", "left").select("point", "id", F.coalesce("root", "id").alias("root")))
+    rooted = scratch.keep(crowd.join(stars.withColumnRenamed("node", "id"), "id", "left").select("point", "id", "flip", F.coalesce("root", "id").alias("root")))
     sizes = rooted.groupBy("point", "root").agg(F.count(F.lit(1)).alias("size"))
     hubs = scratch.keep(sizes.groupBy("point").agg(F.max(F.struct("size", "root"))["root"].alias("hub"), F.count(F.lit(1)).alias("parts")).where("parts > 1"))
     torn = scratch.keep(rooted.join(hubs.select("point", "hub").hint("merge"), "point"))
-    loose = torn.where("root <> hub").select("point", "id", F.col("root").alias("other"))
-    late = _pairs(torn.select("point", "id", "root"), loose, F.col("root") != F.col("other")).join(tried.hint("merge"), ["a", "b"], "left_anti")
-    more = _verified(late, nodes, docs, words, similarity, scratch)
+    loose = torn.where("root <> hub").select("point", "id", "flip", F.col("root").alias("other"))
+    late = _possible(_pairs(torn.select("point", "id", "flip", "root"), loose, F.col("root") != F.col("other"), here), nodes, similarity)
+    more = _verified(scratch.keep(late.join(tried.hint("merge"), ["a", "b"], "left_anti")), nodes, docs, words, similarity, scratch)
     roots = scratch.keep(components(stars.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(more), scratch))
     named = scratch.keep(nodes.select("id", "node", "first").join(roots.withColumnRenamed("node", "id"), "id", "left").select("node", "first", F.coalesce("root", "id").alias("root")))
     least = scratch.keep(named.groupBy("root").agg(F.min("first").alias("component_id")))

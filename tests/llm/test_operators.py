@@ -182,6 +182,16 @@ def alike_classes(rows, words=5, similarity=0.8):
     return {i: find(i) for i in sets}, links
 
 
+def test_parity_sketches_refuse_no_alike_pair():
+    rng = np.random.default_rng(3)
+    for n, cut in ((0, 0), (1, 0), (40, 5), (300, 30), (5000, 900)):
+        whole = np.unique(rng.integers(0, 2**63, n).astype(np.uint64))
+        for other in (whole[cut:], whole[: len(whole) - cut], np.unique(np.append(whole, rng.integers(0, 2**63, cut).astype(np.uint64)))):
+            differ = len(np.setxor1d(whole, other))
+            turned = sum((x ^ y).bit_count() for x, y in zip(*([v % 2**64 for v in simhash_texts.parity(w)] for w in (whole, other))))
+            assert turned <= differ and (differ - turned) % 2 == 0
+
+
 def test_alike_texts(spark, odd, none, monkeypatch):
     """Families of edited copies, a crowd among them: no wrong link, and all but a few in a thousand of those that exist."""
     rng = np.random.default_rng(11)
