@@ -12,8 +12,10 @@ Texts with equal blocks would meet at all 17 points; as they meet at the block i
 same bit is left out, and so is a pair that does.
 
 At points with at most CROWD texts all pairs are verified. In a crowd the members are compared with LEADERS drawn by hash, the
-same ones at every point where they can be; what the links found so far leave outside a crowd's largest component is compared
-with all of the crowd, so no pair that meets is left out.
+same ones at every point where they can be. What the links found so far leave outside a crowd's largest component may still be like
+any of the crowd; a join on the rarest shingles finds those pairs. Of two alike sets in a common order the first shingle
+they share is among the first fifth of the larger and the first ninth of the smaller (at 0.8), and leaves enough behind it in both. Rarest
+come first, so what a whole crowd shares brings no pair together, and no alike pair that meets at a point is left out.
 
 A-Z is lower-cased, words are cut at ASCII white space; a text of fewer words has one shingle, a null or empty text or one
 of white space alone none, and texts without shingles are alike. Rows with an equal set are one node. A document is known by
@@ -40,6 +42,8 @@ WORDS, SIMILARITY = 5, 0.8
 BLOCKS, BLOCK_BITS, CROWD, LEADERS = 10, 16, 24, 3
 #: Ids of documents to verify are broadcast up to so many, counted first; more are joined by shuffle.
 BROADCAST_IDS = 2_000_000
+#: Buckets of shingles whose counts order the shingles of crowds; the counts, so many at most, go to the driver and to the workers.
+RARITY = 1 << 17
 WORDS_64 = -(-BLOCKS * BLOCK_BITS // 64)
 #: Width of the parity sketch; texts of some thousand shingles outgrow it and are verified by their sets alone.
 ODD_BITS = 512
@@ -139,10 +143,13 @@ def _possible(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFram
     return pairs.join(side("a"), "a").join(side("b"), "b").where((F.expr(apart) <= room) & (F.abs(F.col("na") - F.col("nb")) <= room)).select("a", "b")
 
 
-def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, words: int, similarity: float, scratch: Scratch) -> DataFrame:
+def _named_sets(ids: DataFrame, nodes: DataFrame, docs: DataFrame, words: int, scratch: Scratch) -> DataFrame:
+    """(id, shingles) of the nodes ``ids``, written."""
+    return scratch.keep(_sets(docs, scratch.keep(nodes.select("id", "node", "first").join(ids, "id")), words))
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, similarity: float, scratch: Scratch) -> DataFrame:
     """The pairs of a written table that are alike, by the shingle sets of their whole texts."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = scratch.keep(_sets(docs, scratch.keep(nodes.select("id", "node", "first").join(ids, "id")), words))
     side = lambda c: sets.select(F.col("id").alias(c), F.col("shingles").alias(f"s{c}"))
     met = pairs.join(side("a"), "a").join(side("b"), "b")
     both = F.size(F.array_intersect("sa", "sb"))
@@ -150,6 +157,45 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, words: int, s
     return scratch.keep(met.where(alike).select("a", "b"))
 
 
+def _heads(members: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(id, root, loose, n, at, core, shingle): the first shingles of every member's set, rarest first, that an alike set may share first.
+
+    ``core`` marks those that count beside a set at least as large. Any common order serves; rarity is counted by buckets of shingles.
+    """
+    counted = sets.select(F.explode("shingles").alias("s")).groupBy(F.col("s").bitwiseAND(RARITY - 1).alias("k")).agg(F.count(F.lit(1)).alias("c"))
+    often = np.zeros(RARITY, np.int64)
+    for k, c in counted.collect():
+        often[k] = c
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            parts = []
+            for i, root, loose, shingles in zip(*(c.to_pylist() for c in batch.columns)):
+                each = np.array(shingles, np.int64)
+                n = len(each)
+                few = n - int(np.ceil(2 * similarity / (1 + similarity) * n - 1e-6)) + 1
+                each = each[np.lexsort((each, often[each & (RARITY - 1)]))][: n - int(np.ceil(similarity * n - 1e-6)) + 1]
+                at = np.arange(len(each))
+                parts.append([*(np.full(len(each), v) for v in (i, root, loose, n)), at, at < few, each])
+            if parts:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), kind) for c, kind in zip(zip(*parts), kinds)], names)
+
+    names = ["id", "root", "loose", "n", "at", "core", "shingle"]
+    kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.bool_(), pa.int64()]
+    met = sets.join(members, "id").select("id", "root", "loose", "shingles")
+    return met.mapInArrow(run, "id long, root long, loose boolean, n long, at long, core boolean, shingle long")
+
+
+def _late(heads: DataFrame, similarity: float) -> DataFrame:
+    """Distinct pairs (a, b) of members of different components, one of them loose, that may be alike by their first shared shingle."""
+    large, small = (heads.select("shingle", *(F.col(c).alias(f"{c}_{side}") for c in ("id", "root", "loose", "n", "at", "core"))) for side in "xy")
+    small = small.where("core_y").hint("merge")
+    shared = F.lit(similarity / (1 + similarity)) * (F.col("n_x") + F.col("n_y")) - 1e-6
+    fits = F.expr("root_x <> root_y AND (n_y < n_x OR n_y = n_x AND id_y < id_x)") & (F.least(F.expr("n_x - at_x"), F.expr("n_y - at_y")) >= shared)
+    met = [large.where(one).join(small.where(other), "shingle").where(fits) for one, other in (("loose_x", "true"), ("NOT loose_x", "loose_y"))]
+    return met[0].unionByName(met[1]).select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, component_id (the least doc_id reachable over links, itself included; null for rows without an id)."""
     scratch = Scratch(docs.sparkSession, "alike")
@@ -167,15 +213,17 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIM
         leaders = crowd.groupBy("point").agg(F.min(F.struct(F.xxhash64("id", F.lit(k)).alias("h"), "id"))["id"].alias("id"))
         tried = tried.unionByName(_pairs(crowd, leaders))
     tried = scratch.keep(_possible(tried.distinct(), nodes, similarity))
-    links = _verified(tried, nodes, docs, words, similarity, scratch)
+    ends = tried.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    links = _verified(tried, _named_sets(ends, nodes, docs, words, scratch), similarity, scratch)
     stars = scratch.keep(components(links, scratch))
-    rooted = scratch.keep(crowd.join(stars.withColumnRenamed("node", "id"), "id", "left").select("point", "id", "flip", F.coalesce("root", "id").alias("root")))
+    rooted = scratch.keep(crowd.join(stars.withColumnRenamed("node", "id"), "id", "left").select("point", "id", F.coalesce("root", "id").alias("root")))
     sizes = rooted.groupBy("point", "root").agg(F.count(F.lit(1)).alias("size"))
     hubs = scratch.keep(sizes.groupBy("point").agg(F.max(F.struct("size", "root"))["root"].alias("hub"), F.count(F.lit(1)).alias("parts")).where("parts > 1"))
-    torn = scratch.keep(rooted.join(hubs.select("point", "hub").hint("merge"), "point"))
-    loose = torn.where("root <> hub").select("point", "id", "flip", F.col("root").alias("other"))
-    late = _possible(_pairs(torn.select("point", "id", "flip", "root"), loose, F.col("root") != F.col("other"), here), nodes, similarity)
-    more = _verified(scratch.keep(late.join(tried.hint("merge"), ["a", "b"], "left_anti")), nodes, docs, words, similarity, scratch)
+    torn = rooted.join(hubs.select("point", "hub").hint("merge"), "point")
+    members = scratch.keep(torn.groupBy("id").agg(F.first("root").alias("root"), F.max(F.col("root") != F.col("hub")).alias("loose")))
+    sets = _named_sets(members.select("id"), nodes, docs, words, scratch)
+    late = _possible(_late(scratch.keep(_heads(members, sets, similarity)), similarity), nodes, similarity)
+    more = _verified(scratch.keep(late.join(tried.hint("merge"), ["a", "b"], "left_anti")), sets, similarity, scratch)
     roots = scratch.keep(components(stars.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(more), scratch))
     named = scratch.keep(nodes.select("id", "node", "first").join(roots.withColumnRenamed("node", "id"), "id", "left").select("node", "first", F.coalesce("root", "id").alias("root")))
     least = scratch.keep(named.groupBy("root").agg(F.min("first").alias("component_id")))

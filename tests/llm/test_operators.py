@@ -192,6 +192,26 @@ def test_parity_sketches_refuse_no_alike_pair():
             assert turned <= differ and (differ - turned) % 2 == 0
 
 
+def test_rarest_shingles_bring_all_alike_pairs_together(spark):
+    """A crowd around one set: every alike pair of different components with a loose member is found."""
+    rng = np.random.default_rng(5)
+    whole, sets = rng.integers(-(2**63), 2**63, 90), []
+    for k in range(150):
+        own = whole[rng.permutation(90)[: 90 - int(rng.integers(0, 16))]] if k % 3 else whole[: int(rng.integers(60, 90))]
+        sets.append(np.unique(np.append(own, rng.integers(-(2**63), 2**63, int(rng.integers(0, 12))))).tolist())
+    sets += [[], [7], [7, 8]]
+    members = [(i, i % 40 if i % 5 else 0, i % 5 > 0) for i in range(len(sets))]
+    heads = simhash_texts._heads(
+        spark.createDataFrame(members, "id long, root long, loose boolean"),
+        spark.createDataFrame(list(enumerate(sets)), "id long, shingles array<long>"), 0.8)
+    got = {(r.a, r.b) for r in simhash_texts._late(heads, 0.8).collect()}
+    asked = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets))
+             if members[a][1] != members[b][1] and (members[a][2] or members[b][2])}
+    likeness = lambda a, b: len(set(sets[a]) & set(sets[b])) / max(1, len(set(sets[a]) | set(sets[b])))
+    alike = {pair for pair in asked if likeness(*pair) >= 0.8}
+    assert len(alike) > 300 and alike <= got <= asked
+
+
 def test_alike_texts(spark, odd, none, monkeypatch):
     """Families of edited copies, a crowd among them: no wrong link, and all but a few in a thousand of those that exist."""
     rng = np.random.default_rng(11)
