@@ -2,6 +2,7 @@
 
 import pytest
 
+from pathsieve import baselines
 from pathsieve.index import build as ix
 from pathsieve.match import ways
 from pathsieve.match.filter import filter_docs
@@ -79,3 +80,10 @@ def test_registered_queries_judge_by_ways(spark, sf, monkeypatch):
     for name in ("match_first_events", "match_balanced_screened_events", "match_generated_T0_W0_first", "match_generated_T1_W80_balanced_screened"):
         registered[name](spark, sf)
     assert len(made) == 4
+
+
+def test_keywords_of_ways(spark, sf):
+    """Candidates by the names and marks of ways, in pieces: the answers of the engine over whole documents; a query without keywords among them."""
+    index = ix.build(spark, P.numbered([*P.H1, *P.H4, "/*/*/*", "/order[not(@status='F') or @total>400000]/buyer"]), "first")
+    got = baselines.keyword_then_check_ways(trees.order_pieces(spark, sf, tests=ways.marked(index)[1]), index, pieces=True)
+    assert pairs(got) == pairs(filter_docs(trees.order_tree(spark, sf), index, engine="events"))
