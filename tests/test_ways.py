@@ -87,3 +87,39 @@ def test_keywords_of_ways(spark, sf):
     index = ix.build(spark, P.numbered([*P.H1, *P.H4, "/*/*/*", "/order[not(@status='F') or @total>400000]/buyer"]), "first")
     got = baselines.keyword_then_check_ways(trees.order_pieces(spark, sf, tests=ways.marked(index)[1]), index, pieces=True)
     assert pairs(got) == pairs(filter_docs(trees.order_tree(spark, sf), index, engine="events"))
+
+
+def test_twigs_equal_whole_documents(spark, sf):
+    """Trees as twigs, filters among them, with all names and with those asked for only; the sums tallied by the worker."""
+    index = ix.build(spark, P.numbered(["/sale/line[@flag='R']//ASIA", "//qty[.<10]", "/sale", "//*/*/*/*", "//nosuch", "/sale/*/balance[.<0]", "//placed/*/M10"]), "balanced")
+    tests = ways.marked(index)[1]
+    want = pairs(filter_docs(trees.sale_documents(spark, sf, 5, tests=tests), index, engine="events"))
+    for names in (None, ways.wanted(index)):
+        assert pairs(filter_docs(trees.sale_twigs(spark, sf, 5, tests, names), index, engine="events")) == want
+        rows = {r["query_id"]: (r["docs"], r["total"], r["folded"]) for r in ways.totals(trees.sale_twigs(spark, sf, 5, tests, names), index).collect()}
+        for q in index.paths:
+            ids, folded = [d for d, k in want if k == q], 0
+            for d in ids:
+                folded ^= d
+            assert rows.get(q, (0, 0, 0)) == (len(ids), sum(ids), folded)
+
+
+def test_tally_of_wide_ids_and_missing_twigs(spark):
+    """Sums within a batch beyond 64 bits that cancel out, a missing twig and a document without a match."""
+    top = (1 << 63) - 1
+    docs = spark.createDataFrame([(top, "a\x02b", None), (top, "a", "b"), (-top, "a", None), (-top, None, "b"), (5, None, None)], "doc_id long, w0 string, w1 string").coalesce(1)
+    got = ways.totals(docs, ix.build(spark, [(1, "/a"), (2, "//b"), (3, "/b/*")])).collect()
+    assert {tuple(r) for r in got} == {(1, 3, top, top ^ top ^ -top), (2, 3, top, top ^ top ^ -top)}
+
+
+def test_generated_sets_send_sums_only(spark, sf):
+    """A query's sums come from the workers: no document's matches, which may be most of the query set, are sent or unfolded."""
+    got = P.registry()[0]["match_generated_T0_W80_first"](spark, sf)
+    assert "Generate" not in plan(got) and "docs#" in plan(got).split("MapInArrow")[1].split("\n")[0]
+
+
+def test_set_engine_joins_once(spark, sf):
+    """The second pass of the set engine reads the twigs kept by the first, not the tables again."""
+    got = P.registry()[0]["match_attr_filter_walk"](spark, sf)
+    assert "lineitem.parquet" not in got._jdf.queryExecution().executedPlan().toString() and "orders.parquet" not in got.inputFiles()
+    assert not any(f.endswith("lineitem.parquet") for f in got.inputFiles())
