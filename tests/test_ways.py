@@ -123,3 +123,16 @@ def test_set_engine_joins_once(spark, sf):
     got = P.registry()[0]["match_attr_filter_walk"](spark, sf)
     assert "lineitem.parquet" not in got._jdf.queryExecution().executedPlan().toString() and "orders.parquet" not in got.inputFiles()
     assert not any(f.endswith("lineitem.parquet") for f in got.inputFiles())
+
+
+def test_query_sets_follow_the_tables(spark, sf, tmp_path):
+    """Steps, lists, keys and skew are of the queries that the given tables hold, not of a set written down in the code."""
+    registered = P.registry()[0]
+    for table in P.interests.TABLES:
+        rows = trees.read(spark, sf, table)
+        (rows.limit(1) if table in ("lineitem", "orders") else rows).write.parquet(f"{tmp_path}/{table}.parquet")
+    for name in ("steps_worked_example", "steps_hand_set", "steps_next_sets", "index_first_lists", "index_balanced_lists", "screen_keys", "measure_list_skew", "measure_list_profile"):
+        few, all_ = registered[name](spark, str(tmp_path)).collect(), registered[name](spark, sf).collect()
+        assert few and sorted(few) != sorted(all_)
+    keys = registered["screen_keys"](spark, str(tmp_path)).collect()
+    assert len(keys) == 3 and {r["query_id"] for r in keys} == {1, 2, 3}
