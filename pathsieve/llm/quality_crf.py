@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from pathsieve.llm.batches import slices
 from pathsieve.session import ship
 
 TRAIN_DOCS, STEPS, RATE, RIDGE = 3000, 120, 0.1, 1e-4
@@ -165,7 +166,7 @@ def fit(features: list[np.ndarray], labels: list[int], sizes: list[np.ndarray] |
 
 
 def _line_features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 1):
         parts = [document_features(t) for t in batch.column(1).to_pylist()]
         blobs = (pa.array([p[i].tobytes() for p in parts], pa.binary()) for i in (0, 1))
         yield pa.RecordBatch.from_arrays([batch.column(0), *blobs], ["label", "features", "sizes"])
@@ -222,7 +223,7 @@ def keep_good(docs: DataFrame, chain: Chain) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, at):
             good = [g[0] >= GOOD for g in score_texts(chain, batch.column(at).to_pylist())]
             yield batch.filter(pa.array(good, pa.bool_()))
 
