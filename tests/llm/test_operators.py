@@ -238,6 +238,38 @@ def test_alike_texts(spark, odd, none, monkeypatch):
     assert {r.doc_id for r in kept.collect()} - {None} == set(classes.values()) and kept.where("doc_id IS NULL").count() == 1
 
 
+def test_crowds_are_told_by_cells(spark, monkeypatch):
+    """Texts whose blocks and min-wise shingles agree meet as one: no table has a row per text and crowded point."""
+    rng, kept, put = np.random.default_rng(2), [], simhash_texts.Scratch.put
+    base = " ".join(rng.choice([f"w{k}" for k in range(4000)], 200))
+    rows = [(k, f"{base} end{k}") for k in range(400)]
+
+    def counted(self, df):
+        out = put(self, df)
+        kept.append(out[0].count())
+        return out
+
+    monkeypatch.setattr(simhash_texts.Scratch, "put", counted)
+    got = simhash_texts.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r.component_id for r in got} == {0} and len(got) == 400
+    assert max(kept) <= 12 * len(rows), kept
+
+
+def test_leaders_are_the_least_by_hash_at_every_point(spark):
+    rng = np.random.default_rng(4)
+    inside = sorted({(int(rng.integers(0, 12)), int(i)) for i in rng.integers(0, 80, 300)})
+    crowd = sorted({(int(p), int(rng.integers(0, 12))) for p in rng.integers(0, 9, 60)})
+    ids = spark.range(80)
+    drawn = [{r.id: r.h for r in ids.select("id", F.xxhash64("id", F.lit(k)).alias("h")).collect()} for k in range(simhash_texts.LEADERS)]
+    want = set()
+    for point in {p for p, _ in crowd}:
+        cells = {c for p, c in crowd if p == point}
+        there = {i for c, i in inside if c in cells}
+        want |= {(c, min(there, key=h.get)) for h in drawn for c in cells if there}
+    got = simhash_texts._leaders(spark.createDataFrame(crowd, "point long, cell long"), spark.createDataFrame(inside, "cell long, id long")).select("cell", "id").collect()
+    assert len(got) == len(set(got)) and {tuple(r) for r in got} == {(c, i) for c, i in want if any(c == x for x, _ in inside)}
+
+
 # -- 3 ------------------------------------------------------------------------------------------------------------
 
 
